@@ -37,7 +37,7 @@ def materialise(df: DataFrame, name: str = "t") -> DataFrame:
     survives lost executors. The schema is given to the reader, so an empty frame
     comes back as it went."""
     path = scratch_path(df.sparkSession, name)
-    df.write.parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
