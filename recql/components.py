@@ -15,6 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .shipping import ship
 from .storage import materialise
 
 _EDGE = "a long, b long"
@@ -53,6 +54,7 @@ def _merge_local(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
     """(node, component) for every node of an edge, the component being its smallest
     node. Null ends and loops are left out; repeated edges do no harm."""
+    ship(edges.sparkSession)
     e = edges.select(F.col(a).cast("long").alias("a"), F.col(b).cast("long").alias("b")).where("a is not null and b is not null and a <> b")
     for _ in range(max_rounds):
         e = materialise(e.mapInArrow(_merge_local, _EDGE).distinct(), "edges")
