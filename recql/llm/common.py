@@ -10,6 +10,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..shipping import ship
+
 #: ASCII white space as the contracts state it: space and 0x09 to 0x0D; bytes.split() cuts at just these.
 SPACE = r"[\x20\x09-\x0D]"
 
@@ -24,6 +26,7 @@ def text_or_empty(col: str):
 
 def narrow(docs: DataFrame, id_col: str, text_col: str, *more: str) -> DataFrame:
     """Just id and text under fixed names, whatever else the table holds."""
+    ship(docs.sparkSession)
     return docs.select(F.col(id_col).cast("long").alias("_id"), text_or_empty(text_col).alias("_text"), *[F.col(c) for c in more])
 
 

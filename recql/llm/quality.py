@@ -23,6 +23,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..shipping import ship
 from ..storage import materialise
 from .common import batches, narrow, texts
 
@@ -156,6 +157,7 @@ def keep_good(docs: DataFrame, model: dict | None, least: float, text_col: str =
     """The rows of `docs` whose text scores `least` or more; filtered where they are read, without a shuffle."""
     if model is None:
         return docs
+    ship(docs.sparkSession)
     shared, at = docs.sparkSession.sparkContext.broadcast(model), docs.columns.index(text_col)
 
     def run(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

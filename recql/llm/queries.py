@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, language_id, near_dedup, packing, piece_nbest, quality, secret_scan, url_filter, vector_search
+from . import class_lm, exact_dedup, language_id, near_dedup, packing, piece_nbest, quality, secret_scan, url_filter, vector_search
 from .common import table, text_or_empty
 
 
@@ -20,6 +20,12 @@ def op1_prefix_forest_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vector_search.nearest(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
 
 
+def op2_class_ngram_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    out = class_lm.score_texts(docs, _bucket(7) != 2)
+    return out.select("doc_id", (F.coalesce(_bucket(7), F.lit(2)) == 2).alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
 def op3_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"))
 
@@ -64,7 +70,7 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_prefix_forest_ann, op3_best_fit_packing, op4_minhash_near_dedup, op5_secret_scan, op6_exact_dedup, op7_sentencepiece_nbest, op8_url_filter, op9_language_id, op10_quality_classifier, pipeline)
+    f.__name__: f for f in (op1_prefix_forest_ann, op2_class_ngram_lm, op3_best_fit_packing, op4_minhash_near_dedup, op5_secret_scan, op6_exact_dedup, op7_sentencepiece_nbest, op8_url_filter, op9_language_id, op10_quality_classifier, pipeline)
 }
 
 ORACLE_SQL: dict[str, str] = {

@@ -21,6 +21,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from ..shipping import ship
 from .common import batches, narrow
 
 #: Kinds in the order in which equal starts are listed; "dense" is the token-efficiency test.
@@ -124,6 +125,7 @@ def redacted(text: str | None, mark: str = "<REDACTED>") -> str | None:
 
 def redact_secrets(docs: DataFrame, text_col: str = "text", length_col: str | None = "n_chars") -> DataFrame:
     """`docs` with secrets replaced in their texts, lengths brought up to date; no row goes."""
+    ship(docs.sparkSession)
     at = docs.columns.index(text_col)
     has = length_col if length_col in docs.columns else None
 

@@ -37,6 +37,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..shipping import ship
 from ..storage import materialise
 
 #: Trees, bits of a string, bits that are counted, vectors of a shard, share of all vectors that a query's prefixes must hold.
@@ -146,6 +147,7 @@ def nearest(vectors: DataFrame, is_query: Column, k: int = NEIGHBOURS, id_col: s
     all other rows, found through the forest. `share`: how many candidates, counted over
     the trees, a query collects, as a share of all distinct vectors."""
     spark = vectors.sparkSession
+    ship(spark)
     flat = vectors.select(F.col(id_col).cast("long").alias("_id"), F.col(vector_col).alias("_v"), is_query.alias("_q"))
     first = flat.where("_v is not null and size(_v) > 0").select(F.size("_v").alias("d")).limit(1).collect()
     dim = first[0]["d"] if first else 1
