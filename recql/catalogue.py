@@ -348,10 +348,10 @@ query(f"{_Y(1995)} EXCEPT ALL {_Y(1996)}", "except_all_parts")(lambda s, d: R.mi
 query("SELECT c_mktsegment, c_nationkey, count(*) AS n FROM customer GROUP BY CUBE (c_mktsegment, c_nationkey)", "cube_segment")(lambda s, d: R.cube(T(s, d, "customer", ["c_mktsegment", "c_nationkey"]), ["c_mktsegment", "c_nationkey"], {"n": F.count("*")}))
 query("SELECT n_regionkey, n_nationkey, count(*) AS n FROM nation JOIN supplier ON s_nationkey = n_nationkey GROUP BY ROLLUP (n_regionkey, n_nationkey)", "rollup_geo")(lambda s, d: R.rollup(T(s, d, "nation", ["n_nationkey", "n_regionkey"]).join(T(s, d, "supplier", ["s_nationkey"]), F.col("n_nationkey") == F.col("s_nationkey")), ["n_regionkey", "n_nationkey"], {"n": F.count("*")}))
 query("SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY GROUPING SETS ((o_orderstatus), (o_orderpriority), ())", "grouping_sets_orders")(lambda s, d: R.grouping_sets(T(s, d, "orders", ["o_orderstatus", "o_orderpriority"]), [["o_orderstatus"], ["o_orderpriority"], []], {"n": F.count("*")}))
-query("SELECT user_id, nullif(count(*) FILTER (event_type = 'click'), 0) AS click, nullif(count(*) FILTER (event_type = 'view'), 0) AS view, nullif(count(*) FILTER (event_type = 'purchase'), 0) AS purchase FROM events GROUP BY user_id", "pivot_events")(lambda s, d: R.pivot(T(s, d, "events", ["user_id", "event_type"]), "user_id", "event_type", ["click", "view", "purchase"], F.count("*")))
+query("SELECT user_id, nullif(count(*) FILTER (event_type = 'click'), 0) AS click, nullif(count(*) FILTER (event_type = 'view'), 0) AS view, nullif(count(*) FILTER (event_type = 'purchase'), 0) AS purchase FROM events GROUP BY user_id", "pivot_events")(lambda s, d: R.pivot(T(s, d, "events", ["user_id", "event_type"]), "user_id", "event_type", ["click", "view", "purchase"], F.count(F.lit(1))))
 query(None, "approx_sources")(lambda s, d: R.n_distinct(W.part_next(s, d, 49), ["src"], approx=True))
 query("SELECT count(DISTINCT l_suppkey) AS n FROM lineitem", "exact_suppliers")(lambda s, d: R.n_distinct(T(s, d, "lineitem", ["l_suppkey"]), ["l_suppkey"]))
-query("SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, l_quantity, rank() OVER (PARTITION BY l_orderkey ORDER BY l_quantity DESC) AS rank FROM lineitem", "window_rank")(lambda s, d: R.rank_in(T(s, d, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity"]), ["l_orderkey"], [F.desc("l_quantity")], "rank"))
+query("SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, l_quantity, CAST(rank() OVER (PARTITION BY l_orderkey ORDER BY l_quantity DESC) AS INTEGER) AS rank FROM lineitem", "window_rank")(lambda s, d: R.rank_in(T(s, d, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity"]), ["l_orderkey"], [F.desc("l_quantity")], "rank"))
 query("SELECT event_id, user_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS neighbor FROM events", "window_lag")(lambda s, d: R.neighbor(T(s, d, "events", ["event_id", "user_id", "ts"]), ["user_id"], ["ts", "event_id"], "event_id", -1).drop("ts"))
 query("SELECT event_id, user_id, CAST(coalesce(sum(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS prefix FROM events", "window_prefix")(lambda s, d: R.prefix_sum(T(s, d, "events", ["event_id", "user_id", "ts"]), ["user_id"], ["ts", "event_id"], "event_id").drop("ts"))
 query("SELECT event_id, user_id, max(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS moving FROM events", "window_moving")(lambda s, d: R.moving(T(s, d, "events", ["event_id", "user_id", "ts"]), ["user_id"], ["ts", "event_id"], "event_id", 3, F.max).drop("ts"))
@@ -367,12 +367,12 @@ query(f"WITH e AS ({E4}), p AS (SELECT min(src) AS s FROM e) SELECT a.src AS n0,
 query(f"SELECT src, CAST(count(*) AS BIGINT) AS n, min(dst) AS first FROM ({E4}) GROUP BY src", "adjacency_lists")(lambda s, d: G.adjacency(W.part_next(s, d, 50)).select("src", F.size("neighbours").cast("long").alias("n"), F.col("neighbours")[0].alias("first")))
 
 # ---------------------------------------------------------------- streams
-query("SELECT date_trunc('day', ts) AS window_start, event_type, count(*) AS n FROM events GROUP BY 1, 2", "stream_tumbling_counts")(lambda s, d: windows.drain(windows.window_counts(windows.read_events(s, f"{d}/events.parquet"), "1 day", by=["event_type"])))
+query("SELECT date_trunc('day', ts) AS window_start, event_type, count(*) AS n FROM events GROUP BY 1, 2", "stream_tumbling_counts")(lambda s, d: windows.drain(windows.window_counts(windows.read_events(s, f"{d}/events.parquet"), "1 day", by=["event_type"])).withColumn("window_start", F.col("window_start").cast("timestamp_ntz")))
 
 
 @query("WITH g AS (SELECT user_id, ts, event_id, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS s FROM events), k AS (SELECT user_id, ts, sum(s) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS g FROM g) SELECT user_id, min(ts) AS session_start, count(*) AS n FROM k GROUP BY user_id, g")
 def stream_sessions(s: SparkSession, d: str) -> DataFrame:
-    return windows.drain(windows.sessions(windows.read_events(s, f"{d}/events.parquet"), "6 hours"))
+    return windows.drain(windows.sessions(windows.read_events(s, f"{d}/events.parquet"), "6 hours")).withColumn("session_start", F.col("session_start").cast("timestamp_ntz"))
 
 
 def _batches(s: SparkSession, d: str, n: int = 4) -> str:

@@ -110,7 +110,7 @@ def asof(left: DataFrame, right: DataFrame, by: list[str], ts: str, payload: lis
 def interval_join(left: DataFrame, right: DataFrame, by: list[str], left_ts: str, right_ts: str, seconds: int) -> DataFrame:
     """Pairs of the same `by` with right_ts in [left_ts, left_ts + seconds]: equi-join on
     time buckets of that width and their neighbours, then the exact test."""
-    at = lambda c: F.unix_micros(c)
+    at = lambda c: F.unix_micros(F.col(c).cast("timestamp"))
     width = seconds * 1_000_000
     l = left.withColumn("_b", F.explode(F.array(F.floor(at(left_ts) / width), F.floor(at(left_ts) / width) + 1)))
     r = right.withColumn("_b", F.floor(at(right_ts) / width))

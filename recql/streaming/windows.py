@@ -15,7 +15,9 @@ from ..storage import scratch_path
 def read_events(spark: SparkSession, path: str, files_per_batch: int = 1) -> DataFrame:
     """An unbounded reader over event files, with the schema of what is there."""
     schema = spark.read.parquet(path).schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_batch).parquet(path)
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_batch).parquet(f"{path[:-1]}[{path[-1]}]")  # as a pattern, a single file will do
+    # Event times need a zone; files may hold them without.
+    return stream.withColumns({f.name: F.col(f.name).cast("timestamp") for f in schema if f.dataType.simpleString() == "timestamp_ntz"})
 
 
 def window_counts(stream: DataFrame, size: str, slide: str | None = None, late: str = "10 minutes", by: list[str] | None = None, ts: str = "ts") -> DataFrame:
