@@ -60,6 +60,12 @@ def set_equal(a: DataFrame, b: DataFrame) -> bool:
     return a.subtract(b).isEmpty() and b.subtract(a).isEmpty()
 
 
+def shuffle_bytes(spark: SparkSession) -> int:
+    """Bytes that all executors have written for shuffles so far; take the difference of two calls."""
+    found = spark.sparkContext._jsc.sc().statusStore().executorList(False)
+    return sum(found.apply(i).totalShuffleWrite() for i in range(found.size()))
+
+
 def count_exchanges(df: DataFrame) -> int:
     """Exchanges that the executed plan would run, cached subtrees left out."""
     n, skip = 0, None

@@ -40,6 +40,25 @@ def dedup_local(df: DataFrame) -> DataFrame:
     return df.mapInArrow(_distinct_in_task, df.schema)
 
 
+def counted_dedup(df: DataFrame):
+    """`dedup_local`, with accumulators of the rows before and after it; they only guide
+    how later rounds run, so a task that is run again does no harm."""
+    ship(df.sparkSession)
+    before, after = (df.sparkSession.sparkContext.accumulator(0) for _ in range(2))
+
+    def run(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def seen() -> Iterator[pa.RecordBatch]:
+            for b in rows:
+                before.add(b.num_rows)
+                yield b
+
+        for b in _distinct_in_task(seen()):
+            after.add(b.num_rows)
+            yield b
+
+    return df.mapInArrow(run, df.schema), (before, after)
+
+
 def dedup_placed(df: DataFrame) -> DataFrame:
     """Drop repetitions of placed tuples; no shuffle where equal tuples are together."""
     return df.dropDuplicates()

@@ -24,10 +24,11 @@ from pyspark.sql import functions as F
 from ..lang.analysis import AnalyzedProgram, ProgramError, Stratum, analyze, infer_schema, type_name
 from ..lang.ast import Atom, Program, Rule
 from ..lang.parser import parse
-from ..operators.dedup import dedup_local, dedup_placed, difference
+from ..operators.dedup import counted_dedup, dedup_local, dedup_placed, difference
 from ..operators.exchange import ExchangeOptions, exchange
 from ..operators.joins import BudgetError, StaticIndex
-from ..session import LOOP, cut, settings
+from ..metrics import PhaseTimer
+from ..session import LOOP, cut, cut_and_count, settings
 from . import planner
 from .planner import Version, atom_frame
 
@@ -40,6 +41,8 @@ class DivergenceError(RuntimeError):
 class Options:
     """strategy: semi_naive or naive. static: index (placed, kept), rebuild (placed anew
     each round) or broadcast. diff: hash, sort or tagged. place: key or uniform.
+    local_dedup: True, False, or "auto": on, but off for some rounds when it removed little.
+    phases: force and time each phase of a round.
     broadcast_delta: deltas up to this many rows are sent to all tasks instead."""
 
     partitions: int | None = None
@@ -47,7 +50,7 @@ class Options:
     static: str = "index"
     diff: str = "hash"
     place: str = "key"
-    local_dedup: bool = True
+    local_dedup: bool | str = "auto"
     transport: str = "direct"
     broadcast_delta: int = 0
     max_rounds: int = 1000
@@ -56,6 +59,7 @@ class Options:
     keep_sorted: bool = False
     distinct_early: bool = False
     detail: bool = False
+    phases: bool = False
     checkpoint_dir: str | None = None
     checkpoint_every: int = 1
     parallel_components: bool = False
@@ -69,6 +73,7 @@ class FixpointResult:
     seconds: float
     status: str = "ok"
     indexes: list[StaticIndex] = field(default_factory=list, repr=False)
+    phases: PhaseTimer = field(default_factory=PhaseTimer, repr=False)
 
     def __getitem__(self, pred: str) -> DataFrame:
         return self.relations[pred]
@@ -119,8 +124,7 @@ class RelationState:
             fresh = difference(fresh, self.full(), self.options.diff)
         if self.options.keep_sorted:
             fresh = fresh.sortWithinPartitions(*fresh.columns)
-        self.delta = cut(fresh)
-        self.delta_rows = self.delta.count()
+        self.delta, self.delta_rows = cut_and_count(fresh)
         self.before = list(self.parts)
         if self.delta_rows or not self.parts:
             self.parts.append(self.delta)
@@ -149,23 +153,23 @@ class AggState:
     def absorb(self, candidates: DataFrame) -> int:
         best = candidates.groupBy(*self.keys).agg((F.min if self.fn == "min" else F.max)(self.value).alias(self.value))
         if self.whole is None:
-            self.delta = self.whole = cut(best)
-            self.rows = self.delta_rows = self.delta.count()
+            self.delta, self.delta_rows = cut_and_count(best)
+            self.whole, self.rows = self.delta, self.delta_rows
             return self.delta_rows
         old = self.whole.select(*self.keys, F.col(self.value).alias("_old"))
         better = F.col(self.value) < F.col("_old") if self.fn == "min" else F.col(self.value) > F.col("_old")
         improved = best.join(old.hint("shuffle_hash"), self.keys, "left").where(F.col("_old").isNull() | better)
-        self.delta = cut(improved.select(*self.keys, self.value))
-        self.delta_rows = self.delta.count()
+        self.delta, self.delta_rows = cut_and_count(improved.select(*self.keys, self.value))
         if self.delta_rows:
             order = [*self.keys, self.value]
             kept = self.whole.select(order).join(self.delta.hint("shuffle_hash"), self.keys, "left_anti")
-            self.whole = cut(kept.unionByName(self.delta.select(order)))
-            self.rows = self.whole.count()
+            self.whole, self.rows = cut_and_count(kept.unionByName(self.delta.select(order)))
         return self.delta_rows
 
 
 State = RelationState | AggState
+#: Local dedup pauses for PAUSE rounds when more than the share USEFUL of the tuples was left.
+USEFUL, PAUSE = 0.8, 8
 
 
 class _Loop:
@@ -179,6 +183,8 @@ class _Loop:
         self.steps = [v for r in stratum.rules for v in planner.differentiate(r, self.group)]
         self.placed = planner.placement(self.steps, arity, stratum.preds)
         self.indexes: dict[tuple, StaticIndex] = {}
+        self.timer = PhaseTimer()
+        self.skip_dedup: dict[str, int] = {}
         self.states: dict[str, State] = {}
         for p in stratum.preds:
             agg = next((g for r in stratum.rules if r.head.pred == p and (g := r.aggregate())), None)
@@ -230,15 +236,42 @@ class _Loop:
         if self.o.detail:
             row["derived"] = derived.count()
         if isinstance(s, RelationState):
-            sent = dedup_local(derived) if self.o.local_dedup else derived
+            counted = None
+            if self.o.phases:
+                return self._absorb_timed(s, derived)
+            if self.o.local_dedup is True or self.o.detail:
+                sent = dedup_local(derived) if self.o.local_dedup else derived
+            elif self.o.local_dedup == "auto" and self.skip_dedup.get(p, 0) <= 0:
+                sent, counted = counted_dedup(derived)
+            else:
+                sent = derived
+                self.skip_dedup[p] = self.skip_dedup.get(p, 0) - 1
             if self.o.detail:
                 row["sent"] = sent.count()
             placed = sent.repartition(self.x.partitions) if self.o.place == "uniform" else exchange(sent, s.keys, self.x)
-            return s.absorb(placed)
+            n = s.absorb(placed)
+            if counted and counted[1].value > USEFUL * counted[0].value:
+                self.skip_dedup[p] = PAUSE
+            return n
         if self.x.transport == "staged":
             derived = exchange(derived, s.keys, self.x)
         return s.absorb(derived)
 
+    def _absorb_timed(self, s: RelationState, derived: DataFrame) -> int:
+        t = self.timer
+        with t.phase("join"):
+            derived = cut(derived)
+        with t.phase("local dedup"):
+            sent = cut(dedup_local(derived) if self.o.local_dedup else derived)
+        with t.phase("communication"):
+            placed = cut(exchange(sent, s.keys, self.x))
+        with t.phase("dedup"):
+            fresh = dedup_placed(placed)
+            fresh = cut(difference(fresh, s.full(), self.o.diff) if s.parts else fresh)
+        with t.phase("merge"):
+            n = s.absorb(fresh)
+        return n
+
     def run(self, rounds: list[dict], resume: dict | None = None) -> str:
         spark, o = self.spark, self.o
         start = 0
@@ -348,7 +381,7 @@ def run(program: Program | str | AnalyzedProgram, edb: dict[str, DataFrame], opt
         df = edb[p].toDF(*[f"c{i}" for i in range(len(edb[p].columns))]).selectExpr(*[f"cast(c{i} as {planner._spark_type(t)}) as c{i}" for i, t in enumerate(types[p])]) if p in edb else None
         known[p] = facts[p] if df is None else df.unionByName(facts[p]) if p in facts else df
     rounds: list[dict] = []
-    status, indexes = "ok", []
+    status, indexes, timer = "ok", [], PhaseTimer()
 
     def one(stratum: Stratum) -> tuple[str, list[StaticIndex]]:
         own = {p: facts[p] for p in stratum.preds if p in facts}
@@ -359,6 +392,8 @@ def run(program: Program | str | AnalyzedProgram, edb: dict[str, DataFrame], opt
             loop = _Loop(spark, stratum, known, done.arity, types, own, o)
             said = loop.run(rounds, loop.saved_state() if resume and o.checkpoint_dir else None)
             known.update({p: s.full().select(*[f"c{i}" for i in range(done.arity[p])]) for p, s in loop.states.items()})
+            for phase, seconds in loop.timer.seconds.items():
+                timer.seconds[phase] = timer.seconds.get(phase, 0.0) + seconds
         return said, list(loop.indexes.values())
 
     for wave in _waves(done.strata) if o.parallel_components else [[s] for s in done.strata]:
@@ -367,7 +402,7 @@ def run(program: Program | str | AnalyzedProgram, edb: dict[str, DataFrame], opt
             indexes += idx
         if status != "ok":
             break
-    return FixpointResult(known, rounds, time.time() - began, status, indexes)
+    return FixpointResult(known, rounds, time.time() - began, status, indexes, timer)
 
 
 def _waves(strata: list[Stratum]) -> list[list[Stratum]]:

@@ -108,6 +108,21 @@ def atom_frame(df: DataFrame, atom: Atom) -> DataFrame:
     return df.select(*[F.col(f"c{i}").alias(f"v_{n}") for n, i in first.items()])
 
 
+def explain_program(program) -> str:
+    """Strata, rules, their differentiated versions, each join's key, and placements."""
+    out = []
+    for k, s in enumerate(program.strata):
+        out.append(f"stratum {k}: {', '.join(s.preds)}{' (recursive)' if s.recursive else ''}")
+        versions = [v for r in s.rules for v in (differentiate(r, set(s.preds)) or [Version(r, None, join_order(r, None))])]
+        if s.recursive:
+            out += [f"  {p} placed by column {', '.join(str(c + 1) for c in cols)}" for p, cols in placement(versions, program.arity, s.preds).items()]
+        for v in versions:
+            atoms = v.rule.positive()
+            out.append(f"  {v.rule.head.pred} <- delta {atoms[v.delta_at].pred}" if v.delta_at is not None else f"  {v.rule.head.pred} <- seed")
+            out += [f"    {a.pred} on {', '.join(shared) or '-'}, keep {', '.join(kept)}" for a, shared, kept in decompose(v.rule, v.order[0] if v.order else None)]
+    return "\n".join(out)
+
+
 _OPS: dict[str, Callable[[Column, Column], Column]] = {"=": lambda a, b: a == b, "!=": lambda a, b: a != b, "<": lambda a, b: a < b, "<=": lambda a, b: a <= b, ">": lambda a, b: a > b, ">=": lambda a, b: a >= b}
 
 

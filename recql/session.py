@@ -42,3 +42,10 @@ def cut(df: DataFrame) -> DataFrame:
     """Reliable checkpoint: a short plan that keeps its placement and survives lost executors."""
     ensure_checkpoint_dir(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+def cut_and_count(df: DataFrame) -> tuple[DataFrame, int]:
+    """`cut`, and the number of rows from the same pass: one job fewer than counting afterwards."""
+    ensure_checkpoint_dir(df.sparkSession)
+    out = df.checkpoint(eager=False)
+    return out, out.count()
