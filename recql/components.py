@@ -19,9 +19,11 @@ from .shipping import ship
 from .storage import materialise
 
 _EDGE = "a long, b long"
+#: Edges that a task holds at once; no more than these are ever finished in one task.
+HELD = 500_000
 
 
-def _merge_local(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _merge_local(rows: Iterator[pa.RecordBatch], held: int = 0) -> Iterator[pa.RecordBatch]:
     """Edges of a task as (root, node) with root < node; flushed at a fixed count."""
     up: dict[int, int] = {}
 
@@ -45,7 +47,7 @@ def _merge_local(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             x, y = find(x), find(y)
             if x != y:
                 up[max(x, y)] = min(x, y)
-        if len(up) > 500_000:
+        if len(up) > (held or HELD):
             yield flush()
     if up:
         yield flush()
@@ -58,7 +60,10 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
     e = edges.select(F.col(a).cast("long").alias("a"), F.col(b).cast("long").alias("b")).where("a is not null and b is not null and a <> b")
     for _ in range(max_rounds):
         e = materialise(e.mapInArrow(_merge_local, _EDGE).distinct(), "edges")
-        if _is_star_forest(e):
+        small = e.limit(HELD + 1).count() <= HELD
+        if small:  # a bounded rest, however large the groups: one task merges it
+            e = materialise(e.coalesce(1).mapInArrow(lambda rows: _merge_local(rows, 2 * HELD), _EDGE), "edges")
+        if small or _is_star_forest(e):
             roots = e.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct()
             return e.select(F.col("b").alias("node"), F.col("a").alias("component")).union(roots)
         both = e.union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))

@@ -55,7 +55,7 @@ class Options:
     broadcast_delta: int = 0
     max_rounds: int = 1000
     row_budget: int | None = None
-    compact_every: int = 8
+    compact_every: int = 4
     keep_sorted: bool = False
     distinct_early: bool = False
     detail: bool = False
@@ -117,11 +117,18 @@ class RelationState:
         """Full without the delta."""
         return self._union(self.before) if self.before else self.parts[0].limit(0)
 
+    def lacking(self, fresh: DataFrame) -> DataFrame:
+        """What full lacks. Part by part: each keeps its placement, of a union Spark would
+        forget it and shuffle full in every round."""
+        if self.options.diff == "tagged":
+            return difference(fresh, self.full(), "tagged") if self.parts else fresh
+        for part in self.parts:
+            fresh = difference(fresh, part, self.options.diff)
+        return fresh
+
     def absorb(self, placed: DataFrame) -> int:
         """Tuples of `placed` not known yet become the delta and part of full."""
-        fresh = dedup_placed(placed)
-        if self.parts:
-            fresh = difference(fresh, self.full(), self.options.diff)
+        fresh = self.lacking(dedup_placed(placed))
         if self.options.keep_sorted:
             fresh = fresh.sortWithinPartitions(*fresh.columns)
         self.delta, self.delta_rows = cut_and_count(fresh)
@@ -203,9 +210,21 @@ class _Loop:
             return atom_frame(s.delta, atom)
         return atom_frame(s.full() if position < version.delta_at or isinstance(s, AggState) else s.full_before(), atom)
 
+    def _frames(self, version: Version, position: int, atom: Atom, on: list[str]) -> list[DataFrame]:
+        """The parts of a recursive predicate that an atom of this version reads."""
+        s = self.states[atom.pred]
+        if isinstance(s, AggState) or position == version.delta_at:
+            return [self._frame(version, position, atom)]
+        at = {i for i, a in enumerate(atom.args) if f"v_{getattr(a, 'name', '')}" in on}
+        if not {int(k[1:]) for k in s.keys} <= at:  # placed by other columns: one exchange of the whole instead of one a part
+            return [self._frame(version, position, atom)]
+        parts = s.parts if self.o.strategy == "naive" or version.delta_at is None or position < version.delta_at else s.before or [s.parts[0].limit(0)]
+        return [atom_frame(p, atom) for p in parts]
+
     def _join(self, version: Version, cur: DataFrame, position: int, atom: Atom, on: list[str], small: bool) -> DataFrame:
         if atom.pred in self.group:
-            return cur.join(self._frame(version, position, atom).hint("shuffle_hash"), on)
+            joined = [cur.join(f.hint("shuffle_hash"), on) for f in self._frames(version, position, atom, on)]
+            return RelationState._union(joined)
         if self.o.static == "broadcast":
             return cur.join(F.broadcast(atom_frame(self.known[atom.pred], atom)), on)
         key = (atom, tuple(on))
@@ -266,8 +285,7 @@ class _Loop:
         with t.phase("communication"):
             placed = cut(exchange(sent, s.keys, self.x))
         with t.phase("dedup"):
-            fresh = dedup_placed(placed)
-            fresh = cut(difference(fresh, s.full(), self.o.diff) if s.parts else fresh)
+            fresh = cut(s.lacking(dedup_placed(placed)))
         with t.phase("merge"):
             n = s.absorb(fresh)
         return n
