@@ -36,7 +36,7 @@ from pyspark.sql import functions as F
 
 from ..shipping import ship
 from ..storage import materialise
-from .common import batches, texts, words_of
+from .common import batches, claim, texts, words_of
 
 #: Words are types of their own from LEAST occurrences on.
 LEAST = 4
@@ -77,8 +77,13 @@ class _Head:
 
     held: tuple[object, dict[bytes, int]] | None = None
 
+    @classmethod
+    def drop(cls) -> None:
+        cls.held = None
+
     @classmethod
     def of(cls, shared) -> dict[bytes, int]:
+        claim("head", cls.drop)
         if cls.held is None or cls.held[0] is not shared.value:
             cls.held = (shared.value, {w: i for i, w in enumerate(shared.value.to_pylist(), 1 + SHAPES)})
         return cls.held[1]

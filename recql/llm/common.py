@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 from collections.abc import Iterator
 
 import numpy as np
@@ -42,6 +45,21 @@ def batches(rows: Iterator[pa.RecordBatch], size: int = 512) -> Iterator[pa.Reco
             yield b.slice(i, size)
 
 
+_claimed: dict[str, object] = {}
+
+
+def claim(owner: str, clear) -> None:
+    """Worker processes serve many stages: before an operator fills its cache, those of
+    others are emptied by the `clear` that they gave."""
+    if others := [n for n in _claimed if n != owner]:
+        for name in others:
+            _claimed.pop(name)()
+        gc.collect()
+        with contextlib.suppress(OSError, AttributeError):  # hand the freed pages back, where the C library can
+            ctypes.CDLL(None).malloc_trim(0)
+    _claimed[owner] = clear
+
+
 def words_of(text: bytes) -> list[bytes]:
     """Words after lower-casing A-Z; bytes.lower touches ASCII letters only."""
     return text.lower().split()

@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..storage import materialise
-from .common import batches, narrow, texts
+from .common import batches, claim, narrow, texts
 
 FIT_DOCS, MOST_WORDS, MOST_GRAMS, MOST_LANGUAGES = 1500, 150_000, 150_000, 200
 LENGTHS = (5, 4, 3, 2, 1)
@@ -156,6 +156,7 @@ def identify(docs: DataFrame, model: dict | None, id_col: str = "doc_id", text_c
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("languages", _scorers.clear)
         key = id(shared.value)
         if key not in _scorers:
             _scorers.clear()

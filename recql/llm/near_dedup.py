@@ -35,7 +35,7 @@ from pyspark.sql.window import Window
 
 from ..components import components
 from ..storage import materialise
-from .common import batches, mix, narrow, shingle_set, texts
+from .common import batches, claim, mix, narrow, shingle_set, texts
 
 WIDTH, PERMUTATIONS, ROWS = 5, 40, 4
 BANDS = 2 * PERMUTATIONS // ROWS
@@ -71,6 +71,7 @@ def band_keys(signatures: np.ndarray) -> np.ndarray:
 
 def _sketch(width: int):
     def run(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("near copies", bool)
         for b in batches(rows):
             sets = [shingle_set(t, width) for t in texts(b.column(1))]
             keys = band_keys(np.stack([signature(s) if len(s) else np.zeros(2 * PERMUTATIONS, np.uint64) for s in sets]))
@@ -103,6 +104,7 @@ def _jaccard_at_least(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
 
 def _confirm(width: int, percent: int):
     def run(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("near copies", bool)
         last: tuple[bytes, np.ndarray] | None = None
         for b in batches(rows):
             held = []
@@ -119,6 +121,7 @@ def _block_links(width: int, percent: int):
     """Links inside one pair of blocks of a bucket, as a forest over the components known before."""
 
     def run(part: pd.DataFrame) -> pd.DataFrame:
+        claim("near copies", bool)
         part = part.drop_duplicates("node").reset_index(drop=True)
         up: dict[int, int] = {}
 

@@ -32,14 +32,14 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..storage import materialise
-from .common import batches, narrow, texts
+from .common import batches, claim, narrow, texts
 
 CAPACITY, END_ID, TOKENIZER = 2048, 0, "word_bpe_49k.json"
 ROUNDS, SHARE, ETA, SLACK = 120, 0.5, 0.05, 0.01
 #: Rows of a length that are ranked together.
 RANK_BUCKET = 1024
-#: Entries that a worker's word cache holds before it starts anew.
-CACHED = 1_000_000
+#: Entries of each of the two generations of a worker's word cache.
+CACHED = 300_000
 
 
 def tokenizer_path(name: str = TOKENIZER) -> str:
@@ -64,6 +64,8 @@ class WordIds(dict):
         self.tokenizer = Tokenizer.from_file(path)
         self.merge = self.tokenizer.model.tokenize
         self.parts: dict[str, bytes] = {}
+        self.older: dict[bytes, bytes] = {}
+        self.older_parts: dict[str, bytes] = {}
         shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
         hidden = [b for b in range(256) if b not in set(shown)]
         self.shown = {b: chr(b) for b in shown} | {b: chr(256 + i) for i, b in enumerate(hidden)}
@@ -71,15 +73,21 @@ class WordIds(dict):
     def part(self, s: str) -> bytes:
         if (v := self.parts.get(s)) is None:
             if len(self.parts) > CACHED:
-                self.parts.clear()
-            spelled = s if s.isascii() and s.isprintable() else s.encode().decode("latin-1").translate(self.shown)
-            v = self.parts[s] = b"".join([t.id.to_bytes(4, "little") for t in self.merge(spelled)])
+                self.older_parts, self.parts = self.parts, {}
+            if (v := self.older_parts.get(s)) is None:
+                spelled = s if s.isascii() and s.isprintable() else s.encode().decode("latin-1").translate(self.shown)
+                v = b"".join([t.id.to_bytes(4, "little") for t in self.merge(spelled)])
+            self.parts[s] = v
         return v
 
     def __missing__(self, chunk: bytes) -> bytes:
-        s = chunk.decode("utf-8", "replace")
-        if len(self) > CACHED:
+        if len(self) > CACHED:  # what is in use comes back from the older generation
+            self.older = dict(self)
             self.clear()
+        if (v := self.older.get(chunk)) is not None:
+            self[chunk] = v
+            return v
+        s = chunk.decode("utf-8", "replace")
         if max(s) < "Ā" and "<|" not in s:
             s = s.lower()
             # Most chunks are letters, perhaps with one mark after them: the pattern would cut them just so.
@@ -103,6 +111,7 @@ _word_ids: dict[str, WordIds] = {}
 
 def word_ids(path: str) -> WordIds:
     """One cache for each worker process and vocabulary."""
+    claim("packing", _word_ids.clear)
     if path not in _word_ids:
         _word_ids[path] = WordIds(path)
     return _word_ids[path]

@@ -26,7 +26,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import batches, narrow, texts
+from .common import batches, claim, narrow, texts
 
 VOCABULARY, BEST = "piece_bpe_32k.model", 4
 MARK = "▁"
@@ -309,6 +309,7 @@ _segmenters: dict[tuple[str, int], Segmenter] = {}
 
 
 def segmenter(path: str, n: int) -> Segmenter:
+    claim("pieces", _segmenters.clear)
     if (path, n) not in _segmenters:
         _segmenters[path, n] = Segmenter(path, n)
     return _segmenters[path, n]

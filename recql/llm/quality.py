@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from ..shipping import ship
 from ..storage import materialise
-from .common import batches, narrow, texts
+from .common import batches, claim, narrow, texts
 
 WORDS, SHAPES, BINS = 4096, 512, 128
 WIDTH = WORDS + SHAPES + BINS
@@ -57,6 +57,7 @@ def _bin(slot: int, x: float) -> int:
 
 def features(text: bytes) -> tuple[np.ndarray, np.ndarray]:
     """(indexes, values) of a text's sparse vector, before any weighting."""
+    claim("quality", _codes.clear)
     words = text.split()
     n = len(words)
     code = np.fromiter(map(_codes.__getitem__, words), np.int64, n)

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from ..shipping import ship
-from .common import batches, narrow
+from .common import batches, claim, narrow
 
 #: Kinds in the order in which equal starts are listed; "dense" is the token-efficiency test.
 KINDS = ("assign", "access", "hex", "dense")
@@ -91,6 +91,7 @@ def find_secrets(text: str) -> tuple[list[Span], list[Span]]:
 
 
 def _scan(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    claim("secrets", bool)
     for b in batches(rows):
         found = [find_secrets(t) for t in b.column(1).to_pylist()]
         count = lambda kind: pa.array([sum(s[0] == kind for s in base) for base, _ in found], pa.int64())
@@ -130,6 +131,7 @@ def redact_secrets(docs: DataFrame, text_col: str = "text", length_col: str | No
     has = length_col if length_col in docs.columns else None
 
     def run(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("secrets", bool)
         for b in batches(rows):
             new = [redacted(t) for t in b.column(at).to_pylist()]
             cols = list(b.columns)
