@@ -176,7 +176,7 @@ def nearest(vectors: DataFrame, is_query: Column, k: int = NEIGHBOURS, id_col: s
         counts[d] = counts[d + 1].reshape(trees, -1, 2).sum(2)
     shard_bits = int(min(DEPTH, max(0, np.ceil(np.log2(max(1.0, n / BLOCK))))))
     blocks = np.maximum(1, -(-counts[shard_bits] // BLOCK))
-    wanted = share * n
+    wanted = min(trees * n, max(share * n, trees * 2 * (k + 1)))  # trees repeat each other's candidates: a small index needs more of them
     shared = spark.sparkContext.broadcast((counts, blocks))
     shape = "_tree int, _shard long, _block int, _id long, _v array<float>, _string long, _level int"
 
