@@ -28,7 +28,7 @@ from ..operators.dedup import counted_dedup, dedup_local, dedup_placed, differen
 from ..operators.exchange import ExchangeOptions, exchange
 from ..operators.joins import BudgetError, StaticIndex
 from ..metrics import PhaseTimer
-from ..session import LOOP, cut, cut_and_count, settings
+from ..session import LOOP, cut, cut_and_count, drop_cut, settings
 from . import planner
 from .planner import Version, atom_frame
 
@@ -102,6 +102,7 @@ class RelationState:
         self.before: list[DataFrame] = []
         self.delta: DataFrame | None = None
         self.rows = self.delta_rows = 0
+        self.stale: list[DataFrame] = []
 
     @staticmethod
     def _union(parts: list[DataFrame]) -> DataFrame:
@@ -137,7 +138,8 @@ class RelationState:
             self.parts.append(self.delta)
             self.rows += self.delta_rows
         if len(self.before) >= self.options.compact_every:
-            whole = cut(self._union(self.before))
+            whole, merged = cut(self._union(self.before)), self.before
+            self.stale += merged
             self.before, self.parts = [whole], [whole, *([self.delta] if self.delta_rows else [])]
         return self.delta_rows
 
@@ -150,6 +152,7 @@ class AggState:
         self.whole: DataFrame | None = None
         self.delta: DataFrame | None = None
         self.rows = self.delta_rows = 0
+        self.stale: list[DataFrame] = []
 
     def full(self) -> DataFrame:
         assert self.whole is not None
@@ -166,10 +169,12 @@ class AggState:
         old = self.whole.select(*self.keys, F.col(self.value).alias("_old"))
         better = F.col(self.value) < F.col("_old") if self.fn == "min" else F.col(self.value) > F.col("_old")
         improved = best.join(old.hint("shuffle_hash"), self.keys, "left").where(F.col("_old").isNull() | better)
+        last = self.delta
         self.delta, self.delta_rows = cut_and_count(improved.select(*self.keys, self.value))
         if self.delta_rows:
             order = [*self.keys, self.value]
             kept = self.whole.select(order).join(self.delta.hint("shuffle_hash"), self.keys, "left_anti")
+            self.stale += [self.whole, *([last] if last is not self.whole else [])]
             self.whole, self.rows = cut_and_count(kept.unionByName(self.delta.select(order)))
         return self.delta_rows
 
@@ -319,7 +324,6 @@ class _Loop:
                 return "stopped"
             t0 = time.time()
             derived = self._derive(self.steps)
-            old = {p: s.delta for p, s in self.states.items()}
             for p, s in self.states.items():
                 row = {"predicate": p, "round": k}
                 if p in derived:
@@ -329,11 +333,18 @@ class _Loop:
                     if isinstance(s, RelationState):
                         s.before = list(s.parts)
                 rounds.append(row | {"delta": s.delta_rows, "full": s.rows, "seconds": time.time() - t0})
-            del old
+            self._clear()
             if o.checkpoint_dir and (k - 1) % o.checkpoint_every == 0:
                 self._save(k)
         raise DivergenceError(f"{', '.join(self.stratum.preds)}: no fixpoint after {o.max_rounds} rounds")
 
+    def _clear(self) -> None:
+        """Free what the round has superseded, once every predicate has advanced."""
+        with self.timer.phase("memory clearing"):
+            for s in self.states.values():
+                while s.stale:
+                    drop_cut(s.stale.pop())
+
     def _save(self, k: int) -> None:
         """Full and delta below the checkpoint folder; the manifest last, so that a half-written round is never read."""
         base = f"{self.o.checkpoint_dir}/{'+'.join(self.stratum.preds)}"

@@ -7,7 +7,7 @@ from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .storage import scratch_root
+from .storage import drop_path, scratch_root
 
 #: Inside the loop the placement of relations is fixed by us: adaptive re-planning would
 #: forget it, and a subset of the grouping keys must count as co-located.
@@ -44,6 +44,15 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def drop_cut(df: DataFrame) -> None:
+    """Delete a checkpoint that nothing reads any more. Left alone if `df` is none."""
+    plan = df._jdf.queryExecution().logical()
+    if plan.getClass().getSimpleName() == "LogicalRDD":
+        file = plan.rdd().getCheckpointFile()
+        if file.isDefined():
+            drop_path(df.sparkSession, file.get())
+
+
 def cut_and_count(df: DataFrame) -> tuple[DataFrame, int]:
     """`cut`, and the number of rows from the same pass: one job fewer than counting afterwards."""
     ensure_checkpoint_dir(df.sparkSession)

@@ -14,6 +14,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 _own: str | None = None
+_made: list[str] = []
 
 
 def scratch_root(spark: SparkSession) -> str:
@@ -37,10 +38,17 @@ def materialise(df: DataFrame, name: str = "t") -> DataFrame:
     survives lost executors. The schema is given to the reader, so an empty frame
     comes back as it went."""
     path = scratch_path(df.sparkSession, name)
+    _made.append(path)
     df.write.option("compression", "zstd").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def clean(spark: SparkSession) -> None:
+    """Remove all that `materialise` wrote in this process; call it once results are written."""
+    while _made:
+        drop_path(spark, _made.pop())
+
+
 def drop_path(spark: SparkSession, path: str) -> None:
     """Remove a scratch path through Spark's own file-system layer."""
     jvm = spark.sparkContext._jvm

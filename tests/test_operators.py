@@ -141,3 +141,15 @@ def test_scaling_measures():
     assert M.speedup(6.0, 3.0) == 2.0
     assert M.strong_scaling({1: 8.0, 4: 2.0}) == [(1, 8.0, 1.0, 1.0), (4, 2.0, 4.0, 1.0)]
     assert M.weak_scaling({1: 2.0, 8: 4.0}) == [(1, 2.0, 1.0), (8, 4.0, 0.5)]
+
+
+def test_scratch_is_cleaned(spark):
+    from recql.storage import clean, materialise
+
+    df = materialise(spark.range(3).toDF("x"), "gone")
+    path = df.inputFiles()[0].removeprefix("file://")
+    assert df.count() == 3
+    clean(spark)
+    import os
+
+    assert not os.path.exists(path)
