@@ -18,9 +18,11 @@ order that depends on the text alone; rows that repeat are segmented each.
 
 from __future__ import annotations
 
+import gc
 import heapq
 import zlib
 from collections.abc import Iterator
+from operator import add
 
 import numpy as np
 import pyarrow as pa
@@ -30,7 +32,8 @@ from .common import batches, claim, narrow, texts
 
 VOCABULARY, BEST = "piece_bpe_32k.model", 4
 MARK = "▁"
-CACHED = 500_000
+#: Entries of each of the two generations of a worker's caches.
+CACHED = 300_000
 #: Stands for "no second choice".
 NONE = 1 << 60
 #: An unknown character costs this much more than the worst piece; scores from BARRED down mark pieces for the vocabulary's author only.
@@ -112,17 +115,18 @@ class Pieces:
         return got if got and got[-1][0] == end - 1 else [*got, (end - 1, self.unknown)]
 
 
-def forward(v: Pieces, s: str) -> list[int]:
-    """Best score of each prefix."""
+def forward(arcs: list[list[tuple[int, int]]]) -> list[int]:
+    """Best score of each prefix, given the arcs that end at each position."""
     best = [0]
-    for end in range(1, len(s) + 1):
-        best.append(max(best[a] + w for a, w in v.arcs(s, end)))
+    for own in arcs:
+        best.append(max([best[a] + w for a, w in own]))
     return best
 
 
 def n_best(v: Pieces, s: str, n: int) -> list[tuple[int, list[int]]]:
     """The `n` best segmentations of `s` as (score, ids), best first."""
-    best, out, serial = forward(v, s), [], 0
+    arcs = [v.arcs(s, end) for end in range(1, len(s) + 1)]
+    best, out, serial = forward(arcs), [], 0
     heap: list = [(-best[-1], 0, len(s), 0, None)]  # estimate, serial, position, score behind it, pieces behind it
     while heap and len(out) < n:
         _, _, at, behind, path = heapq.heappop(heap)
@@ -133,7 +137,7 @@ def n_best(v: Pieces, s: str, n: int) -> list[tuple[int, list[int]]]:
                 path = path[1]
             out.append((behind, ids))
             continue
-        for a, w in v.arcs(s, at):
+        for a, w in arcs[at - 1]:
             serial += 1
             heapq.heappush(heap, (-(best[a] + w + behind), serial, a, w + behind, (s[a:at], path)))
     return out
@@ -211,6 +215,8 @@ class Segmenter(dict):
     def __init__(self, path: str, n: int):
         self.v, self.n = Pieces(path), n
         self.atoms: dict[str, tuple[int, int, bytes]] = {}
+        self.older: dict[str, tuple[bytes, int, int]] = {}
+        self.older_atoms: dict[str, tuple[int, int, bytes]] = {}
         self.lists: dict[str, list[tuple[int, bytes]]] = {}
 
     def atom(self, s: str) -> tuple[int, int, bytes]:
@@ -221,29 +227,47 @@ class Segmenter(dict):
 
     def atoms_of(self, key: str) -> list[str]:
         """A chunk's parts that no piece joins."""
-        chunk, beside, out, at = MARK + key.replace(" ", MARK), self.v.beside, [], 0
-        for i in range(1, len(chunk)):
-            if chunk[i - 1 : i + 1] not in beside:
-                out.append(chunk[at:i])
-                at = i
-        return [*out, chunk[at:]]
+        chunk, beside = MARK + key.replace(" ", MARK), self.v.beside
+        cuts = [i for i, pair in enumerate(map(add, chunk, chunk[1:]), 1) if pair not in beside]
+        if not cuts:
+            return [chunk]
+        return [chunk[a:b] for a, b in zip([0, *cuts], [*cuts, len(chunk)], strict=True)]
 
     def prepare(self, docs: list[list[str]]) -> None:
         """Fill the caches for the chunks of a batch of texts, in bulk."""
-        if len(self) > CACHED:
+        if len(self) > CACHED:  # what is in use comes back from the older generation
+            self.older = dict(self)
             self.clear()
         if len(self.atoms) > CACHED:
-            self.atoms.clear()
-        new = {k: self.atoms_of(k) for k in set().union(*docs) - self.keys()}
-        single, known = self.v.score, self.atoms
-        fresh = {a for parts in new.values() for a in parts if a not in known}
-        known.update(_two_best_many(self.v, [a for a in fresh if len(a) <= WIDEST and all(map(single.__contains__, a))]))
+            self.older_atoms, self.atoms = self.atoms, {}
+        known, older, missing = self.atoms, self.older, []
+        for k in set().union(*docs) - self.keys():
+            if (got := older.get(k)) is None:
+                missing.append(k)
+            else:
+                self[k] = got
+        new = {k: self.atoms_of(k) for k in missing}
+        single, past, fresh = self.v.score, self.older_atoms, set()
+        for parts in new.values():
+            for a in parts:
+                if a not in known:
+                    if a in past:
+                        known[a] = past[a]
+                    else:
+                        fresh.add(a)
+        bulk = [a for a in fresh if len(a) <= WIDEST and all(map(single.__contains__, a))]
+        known.update(_two_best_many(self.v, bulk))
+        for a in fresh.difference(bulk):
+            self.atom(a)
         for key, parts in new.items():
             if len(parts) == 1:
-                score, lack, ids = self.atom(parts[0])
+                score, lack, ids = known[parts[0]]
                 self[key] = (ids, score, lack)
+            elif len(parts) == 2:
+                (s, l, x), (t, m, y) = known[parts[0]], known[parts[1]]
+                self[key] = (x + y, s + t, l if l < m else m)
             else:
-                own = list(map(self.atom, parts))
+                own = [known[a] for a in parts]
                 self[key] = (b"".join([x[2] for x in own]), sum([x[0] for x in own]), min([x[1] for x in own]))
 
     def __missing__(self, key: str) -> tuple[bytes, int, int]:
@@ -275,9 +299,10 @@ class Segmenter(dict):
                 run += 1
         return out
 
-    def segment(self, text: str) -> list[tuple[int, bytes]]:
-        """The best `n` segmentations of a text as (score, ids as bytes), best first."""
-        chunks = self.chunks(text)
+    def segment(self, text: str, chunks: list[str] | None = None) -> list[tuple[int, bytes]]:
+        """The best `n` segmentations of a text as (score, ids as bytes), best first.
+        `chunks`: those of the text, if at hand."""
+        chunks = self.chunks(text) if chunks is None else chunks
         best, scores, lacks = map(list, zip(*map(self.__getitem__, chunks), strict=True)) if chunks else ([], [], [])
         total = sum(scores)
         lack, few = np.array(lacks, np.int64), self.n - 1
@@ -329,10 +354,12 @@ def segment_documents(docs: DataFrame, n: int = BEST, id_col: str = "doc_id", te
 
     def run(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seg = segmenter(model, n)
+        gc.freeze()  # the caches hold no cycles: later collections needn't walk them
         for b in batches(rows, 256):
             raw = texts(b.column(1))
-            seg.prepare([seg.chunks(t.decode("utf-8", "replace")) for t in raw])
-            found = [seg.segment(t.decode("utf-8", "replace")) for t in raw]
+            chunks = [seg.chunks(t.decode("utf-8", "replace")) for t in raw]
+            seg.prepare(chunks)
+            found = [seg.segment("", c) for c in chunks]
             first = [np.frombuffer(f[0][1], "<u4").tolist() for f in found]
             listed = lambda g, kind: pa.array([[g(s, i) for s, i in f] for f in found], pa.list_(kind))
             cols = {
