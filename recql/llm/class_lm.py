@@ -1,7 +1,7 @@
 """Class-based bigram language model: exchange clustering, smoothed scores.
 
-Types. The HEAD most frequent training words, if seen LEAST times, are types of their own; the words
-beyond share SHAPES types by their endings, within which a word has its own smoothed
+Types. All training words seen LEAST times are types of their own, however many; rarer
+words share SHAPES types by their endings, within which a word has its own smoothed
 frequency. So every word, known or not, has a type, and every type gets a class.
 
 Classes. Exchange clustering maximises the likelihood of class bigrams. The CORE
@@ -12,8 +12,8 @@ all their occurrences, to the class that the same likelihood prefers given those
 Score. log10 of P(class | class before) * P(type | class) * P(word | type), the first
 smoothed towards class frequencies, the others additively; texts begin after an end.
 
-Counts cover all training documents. Words of the head are looked up in a broadcast
-of at most HEAD entries; other words meet their counts in a join, whose keys are rare
+Counts cover all training documents. Words of the head are looked up in a broadcast,
+which grows with the number of words seen LEAST times; other words meet their counts in a join, whose keys are rare
 words only, so no key is hot. Texts are coded once into a written table that all later
 passes read.
 
@@ -40,7 +40,7 @@ from .common import batches, claim, texts, words_of
 
 #: Words are types of their own from LEAST occurrences on.
 LEAST = 4
-HEAD, CORE, SHAPES, CLASSES, SWEEPS = 1 << 19, 1024, 128, 48, 6
+CORE, SHAPES, CLASSES, SWEEPS = 1024, 128, 48, 6
 #: Weight of the class frequencies in a transition, and of a type in its class.
 PULL, ADD = 8.0, 0.25
 #: The end token's entry in the counts; no word holds white space.
@@ -259,16 +259,17 @@ def _score(shared, trained: int, distinct: int):
     return run
 
 
-def score_texts(docs: DataFrame, may_learn: Column, id_col: str = "doc_id", text_col: str = "text", head_size: int = HEAD, core_size: int = CORE, classes: int = CLASSES) -> DataFrame:
+def score_texts(docs: DataFrame, may_learn: Column, id_col: str = "doc_id", text_col: str = "text", head_size: int | None = None, core_size: int = CORE, classes: int = CLASSES) -> DataFrame:
     """Learn from the rows where `may_learn` holds and score all rows: id, n_tokens,
     n_known, train_tokens, base_score (add-one unigrams) and score (the model's log10
-    probability of the text)."""
+    probability of the text). `head_size` caps the words with types of their own; none by default."""
     spark = docs.sparkSession
     ship(spark)
     rows = docs.select(F.col(id_col).cast("long").alias("_id"), F.coalesce(F.col(text_col), F.lit("")).alias("_text"), F.coalesce(may_learn, F.lit(False)).alias("_learn"))
     vocab = materialise(rows.where("_learn").select("_text").mapInArrow(_count_words, "w binary, c long").groupBy("w").agg(F.sum("c").alias("c")), "vocabulary")
     n_all, n_distinct = vocab.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    top = vocab.where((F.col("w") != F.lit(END)) & (F.col("c") >= LEAST)).orderBy(F.desc("c"), "w").limit(head_size).toArrow().combine_chunks()
+    frequent = vocab.where((F.col("w") != F.lit(END)) & (F.col("c") >= LEAST)).orderBy(F.desc("c"), "w")
+    top = (frequent if head_size is None else frequent.limit(head_size)).toArrow().combine_chunks()
     words = top["w"].combine_chunks() if len(top) else pa.array([], pa.binary())
     shared_head = spark.sparkContext.broadcast(words)
     coded = materialise(rows.mapInArrow(_code(shared_head), "_id long, _learn boolean, types array<int>, tail array<binary>").withColumn("_row", F.monotonically_increasing_id()), "coded")

@@ -253,6 +253,16 @@ def test_language_model_base_and_gain(spark, documents, head):
     assert sum(r["score"] for r in held) > sum(r["base_score"] for r in held)
 
 
+def test_every_frequent_word_is_a_type(spark, monkeypatch):
+    """More words seen LEAST times than the former fixed cap of types (1 << 19)."""
+    n = (1 << 19) + 1000
+    words = spark.range(n, numPartitions=8).select(F.col("id").alias("doc_id"), F.concat_ws(" ", F.array_repeat(F.concat(F.lit("w"), F.col("id").cast("string")), L.LEAST)).alias("text"))
+    seen, code = [], L._code
+    monkeypatch.setattr(L, "_code", lambda shared: seen.append(len(shared.value)) or code(shared))
+    L.score_texts(words, F.lit(True))
+    assert seen == [n]
+
+
 def test_exchange_finds_planted_classes():
     rng = np.random.default_rng(3)
     kind = np.arange(40) % 4
