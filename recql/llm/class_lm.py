@@ -6,8 +6,10 @@ frequency. So every word, known or not, has a type, and every type gets a class.
 
 Classes. Exchange clustering maximises the likelihood of class bigrams. The CORE
 most frequent types are exchanged on the driver over their bigram counts, a CORE x
-CORE table whatever the corpus; the other types then move, in a distributed step over
-all their occurrences, to the class that the same likelihood prefers given those.
+CORE table whatever the corpus; the other types then get a first class by their
+neighbours in the core. From there on all types take part: in each of ROUNDS distributed
+sweeps, every type moves to the class that the likelihood prefers given the classes of
+all its neighbours, and a sweep stays if the likelihood of all class bigrams rises.
 
 Score. log10 of P(class | class before) * P(type | class) * P(word | type), the first
 smoothed towards class frequencies, the others additively; texts begin after an end.
@@ -40,7 +42,7 @@ from .common import batches, claim, texts, words_of
 
 #: Words are types of their own from LEAST occurrences on.
 LEAST = 4
-CORE, SHAPES, CLASSES, SWEEPS = 1024, 128, 48, 6
+CORE, SHAPES, CLASSES, SWEEPS, ROUNDS = 1024, 128, 48, 6, 2
 #: Weight of the class frequencies in a transition, and of a type in its class.
 PULL, ADD = 8.0, 0.25
 #: The end token's entry in the counts; no word holds white space.
@@ -189,11 +191,13 @@ def exchange(counts: np.ndarray, classes: int, sweeps: int = SWEEPS) -> np.ndarr
     return own
 
 
-def _company(core: int, own: np.ndarray, classes: int):
-    """For types beyond the core: how often each class stands before and after, packed for each type."""
+def _company(shared, classes: int, core: int | None):
+    """How often each class stands before and after each type, packed for each type;
+    with `core`, for the types beyond it and by their neighbours in it only."""
 
     def run(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
+        of = shared.value
 
         def flush() -> pa.RecordBatch:
             code, n = np.unique(np.concatenate(held), return_counts=True)
@@ -207,8 +211,8 @@ def _company(core: int, own: np.ndarray, classes: int):
         size = 0
         for s in _sequences(rows):
             a, b = s[:-1].astype(np.int64), s[1:].astype(np.int64)
-            x, y = (a >= core) & (b < core), (a < core) & (b >= core)
-            held += [a[x] * 2 * classes + classes + own[b[x]], b[y] * 2 * classes + own[a[y]]]
+            after, before = a * 2 * classes + classes + of[b], b * 2 * classes + of[a]
+            held += [after, before] if core is None else [after[(a >= core) & (b < core)], before[(a < core) & (b >= core)]]
             size += len(held[-1]) + len(held[-2])
             if size > 4_000_000:
                 yield flush()
@@ -238,6 +242,51 @@ def _choose(affinity: np.ndarray, classes: int):
     return run
 
 
+def _settle(trained: DataFrame, of: np.ndarray, moves: np.ndarray, core: int | None = None) -> np.ndarray:
+    """Classes after one sweep: each type where its company, given `moves`, prefers to be."""
+    classes = len(moves)
+    t = moves + 0.1
+    pmi = np.log(t * t.sum() / (t.sum(1, keepdims=True) * t.sum(0, keepdims=True)))
+    affinity = np.concatenate([pmi, pmi.T]).astype(np.float32)  # a class before the word, then one after it
+    shared = trained.sparkSession.sparkContext.broadcast(of)
+    chosen = trained.mapInArrow(_company(shared, classes, core), "type long, packed binary").repartition("type").mapInArrow(_choose(affinity, classes), "type long, class int").toArrow()
+    out = of.copy()
+    out[chosen["type"].to_numpy()] = chosen["class"].to_numpy()
+    return out
+
+
+def _moves(trained: DataFrame, of: np.ndarray, classes: int) -> np.ndarray:
+    """Counts of class bigrams over all bigrams of the training texts."""
+    shared = trained.sparkSession.sparkContext.broadcast(of)
+    return _pair_table(trained, classes, lambda s: shared.value[s])
+
+
+def likelihood(moves: np.ndarray) -> float:
+    """Log likelihood of class bigrams, but for what no choice of classes changes."""
+    return float(_xlogx(moves).sum() - _xlogx(moves.sum(1)).sum() - _xlogx(moves.sum(0)).sum())
+
+
+def cluster(trained: DataFrame, n_types: int, core_size: int = CORE, classes: int = CLASSES, rounds: int = ROUNDS) -> tuple[np.ndarray, np.ndarray]:
+    """Class of each type and the counts of class bigrams, from the types of the training texts."""
+    core = min(core_size, n_types)
+    classes = min(classes, core)
+    counts = _pair_table(trained, core, lambda s: s)
+    of = (np.arange(n_types) % classes).astype(np.int32)  # stays for types without company in the core, until all types move
+    of[:core] = exchange(counts, classes)
+    if n_types == core:
+        return of, _moves(trained, of, classes)
+    member = np.eye(classes)[of[:core]]
+    of = _settle(trained, of, member.T @ counts @ member, core)
+    moves = _moves(trained, of, classes)
+    for _ in range(rounds):
+        new = _settle(trained, of, moves)
+        new_moves = _moves(trained, new, classes)
+        if likelihood(new_moves) <= likelihood(moves):
+            break
+        of, moves = new, new_moves
+    return of, moves
+
+
 def _score(shared, trained: int, distinct: int):
     def run(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
@@ -275,22 +324,9 @@ def score_texts(docs: DataFrame, may_learn: Column, id_col: str = "doc_id", text
     coded = materialise(rows.mapInArrow(_code(shared_head), "_id long, _learn boolean, types array<int>, tail array<binary>").withColumn("_row", F.monotonically_increasing_id()), "coded")
     trained = coded.where("_learn").select("types")
 
-    # Classes of the core, then of all other types.
-    core = min(core_size, 1 + SHAPES + len(words))
-    own = exchange(_pair_table(trained, core, lambda s: s), min(classes, core))
-    classes = min(classes, core)
-    of = np.zeros(1 + SHAPES + len(words), np.int32)
-    of[:core] = own
-    if len(of) > core:
-        member = np.eye(classes)[own]
-        t = member.T @ _pair_table(trained, core, lambda s: s) @ member + 0.1
-        pmi = np.log(t * t.sum() / (t.sum(1, keepdims=True) * t.sum(0, keepdims=True)))
-        affinity = np.concatenate([pmi, pmi.T]).astype(np.float32)  # a class before the word, then one after it
-        chosen = trained.mapInArrow(_company(core, own, classes), "type long, packed binary").repartition("type").mapInArrow(_choose(affinity, classes), "type long, class int").toArrow()
-        of[chosen["type"].to_numpy()] = chosen["class"].to_numpy()
-
-    # Counts of the final classes and types.
-    moves = _pair_table(trained, classes, lambda s: of[s])
+    # Classes of all types, then counts of types.
+    of, moves = cluster(trained, 1 + SHAPES + len(words), core_size, classes)
+    classes = len(moves)
     shape = (F.crc32(F.expr("substring(w, -2, 2)")) % SHAPES + 1).alias("shape")
     # The head is the words above the last one's count, and at that count those up to it.
     last = (int(top["c"][-1].as_py()), top["w"][-1].as_py()) if len(top) else (0, b"")

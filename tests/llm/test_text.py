@@ -271,6 +271,18 @@ def test_exchange_finds_planted_classes():
     assert len(set(zip(own.tolist(), kind.tolist(), strict=True))) == 4
 
 
+def test_all_bigrams_take_part_in_classes(spark):
+    """Types that never stand beside the core but for the texts' ends: which of them follow which decides their classes."""
+    rng, core = np.random.default_rng(5), 1 + L.SHAPES
+    kind = lambda i: core + int(rng.integers(30)) * 2 + i % 2  # noqa: E731 - even and odd types take turns
+    edge = core + 60  # beside the ends only
+    trained = spark.createDataFrame([([edge, *map(kind, range(60)), edge],) for _ in range(60)], "types array<int>")
+    of, moves = L.cluster(trained, core + 61, core, 4)
+    assert moves.sum() == 60 * 63  # every bigram, and none twice
+    even, odd = Counter(of[core : core + 60 : 2].tolist()), Counter(of[core + 1 : core + 60 : 2].tolist())
+    assert not set(even) & set(odd)
+
+
 def test_probabilities_sum_to_one(spark, make_docs):
     """Over all words that a one-word text can hold, and one stand-in for each unknown shape."""
     docs = make_docs(["a b a b c", "b a b a d"] * 3 + [f"{w}" for w in ("a", "b", "c", "d")] + [""])
