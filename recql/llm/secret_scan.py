@@ -2,9 +2,11 @@
 
 The patterns find assignments, access keys and long hex runs. Beyond them, a run of
 key characters is suspect if a tokenizer's vocabulary spends many tokens on it: text
-and names merge into long tokens, random strings do not. Runs that are digests of a
-usual length or well-formed identifiers are left alone, as are those that a pattern
-found already.
+and names merge into long tokens, random strings do not. The test is made on the whole
+run, on its parts between separators, and on its stretches of short tokens, so that
+readable text joined to a secret does not hide it. Letters without a digit need a lower
+ratio, which long compound words stay above. Digests of a usual length and well-formed
+identifiers are left alone, as is what a pattern found already.
 
 Results for odd input: a null text counts as empty and has no spans; texts are
 scanned whole; rows that repeat are reported each; an empty table gives no rows.
@@ -17,6 +19,7 @@ import base64
 import hashlib
 import re
 from collections.abc import Iterator
+from itertools import accumulate
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -30,12 +33,16 @@ ASSIGN = re.compile(r"""(?:password|passwd|secret|token|api_?key)["']?\x20*[:=]\
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{24,}")
 LEAST_ASSIGNED, LEAST_ACCESS = 6, 20
-#: A run is dense if it has this many characters, letters and digits, and fewer characters a token than RATIO.
-LEAST_DENSE, RATIO = 20, 2.0
+#: A run is dense if it has this many characters and fewer characters a token than RATIO, or than LETTERS without a digit.
+LEAST_DENSE, RATIO, LETTERS = 20, 2.0, 1.9
+#: A stretch of short tokens ends where its balance falls by this much below its best.
+DROP = 8.0
+PART = re.compile(r"[A-Za-z0-9]+")
 LONG_CHUNK = re.compile(rf"\S{{{LEAST_DENSE},}}")
 RUN = re.compile(rf"[A-Za-z0-9+/_=-]{{{LEAST_DENSE},}}")
 #: Digests and identifiers that are no secrets: hex of usual digest lengths, UUIDs, object ids, plain numbers with separators.
 KNOWN = re.compile(r"[0-9a-fA-F]{24}|[0-9a-fA-F]{32}|[0-9a-fA-F]{40}|[0-9a-fA-F]{56}|[0-9a-fA-F]{64}|[0-9a-fA-F]{96}|[0-9a-fA-F]{128}|[0-9a-fA-F]{8}(?:-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}|[0-9+/_=-]+")
+INNER = re.compile(r"(?<![A-Za-z0-9])(?:[0-9a-fA-F]{8}(?:-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}|[0-9a-fA-F]{128}|[0-9a-fA-F]{96}|[0-9a-fA-F]{64}|[0-9a-fA-F]{56}|[0-9a-fA-F]{40}|[0-9a-fA-F]{32}|[0-9a-fA-F]{24})(?![A-Za-z0-9])")
 
 Span = tuple[str, int, int]
 VOCABULARY = "byte_bpe_50k.tiktoken"
@@ -62,17 +69,77 @@ def pattern_spans(text: str) -> list[Span]:
     return out + [("hex", *m.span()) for m in HEX.finditer(text)]
 
 
+def _lengths(run: str, vocabulary: str) -> list[int]:
+    """Characters of each token. Long runs go in windows: the encoder's time grows faster than a word's length."""
+    e = encoding(vocabulary)
+    return [len(b) for i in range(0, len(run), 256) for b in e.decode_tokens_bytes(e.encode_ordinary(run[i : i + 256]))]
+
+
+def _is_dense(run: str, tokens: int, ratio: float) -> bool:
+    if len(run) < LEAST_DENSE or KNOWN.fullmatch(run):
+        return False
+    return len(run) < tokens * (ratio if any(map(str.isdigit, run)) else min(ratio, LETTERS))
+
+
+def _stretches(lengths: list[int], ratio: float) -> Iterator[tuple[int, int]]:
+    """Character ranges whose tokens are shorter than `ratio` on balance."""
+    ends = [0, *accumulate(lengths)]
+    i = 0
+    while i < len(lengths):
+        total = best = 0.0
+        j = stop = i
+        while j < len(lengths):
+            total += ratio - lengths[j]
+            j += 1
+            if total > best:
+                best, stop = total, j
+            if total <= 0 or total < best - DROP:
+                break
+        if best > 0:
+            yield ends[i], ends[stop]
+        i = max(stop, i + 1)
+
+
+def _inside(run: str, vocabulary: str, ratio: float) -> list[tuple[int, int]]:
+    """Dense parts and stretches of a run that is not dense as a whole."""
+    found = [m.span() for m in PART.finditer(run) if m.end() - m.start() >= LEAST_DENSE and _is_dense(m[0], len(_lengths(m[0], vocabulary)), ratio)]
+    at = 0
+    for m in [*INNER.finditer(run), None]:  # between digests and identifiers
+        piece = run[at : m.start() if m else len(run)]
+        for a, b in _stretches(_lengths(piece, vocabulary), ratio) if len(piece) >= LEAST_DENSE else ():
+            while a < b and not piece[a].isalnum():
+                a += 1
+            while b > a and not piece[b - 1].isalnum():
+                b -= 1
+            while a and piece[a - 1].isalnum():
+                a -= 1
+            while b < len(piece) and piece[b].isalnum():
+                b += 1
+            part = piece[a:b]
+            if any(map(str.isdigit, part)) and _is_dense(part, len(_lengths(part, vocabulary)), ratio):
+                found.append((at + a, at + b))
+        at = m.end() if m else at
+    out: list[tuple[int, int]] = []
+    for a, b in sorted(found):
+        if out and a < out[-1][1]:
+            out[-1] = (out[-1][0], max(b, out[-1][1]))
+        else:
+            out.append((a, b))
+    return out
+
+
 def dense_spans(text: str, taken: list[Span], vocabulary: str = VOCABULARY, ratio: float = RATIO) -> list[Span]:
     out = []
     for chunk in LONG_CHUNK.finditer(text):
         for m in RUN.finditer(chunk[0]):
             run, at = m[0], chunk.start() + m.start()
-            if KNOWN.fullmatch(run) or run.isalpha() or not any(map(str.isdigit, run)) or any(s < at + len(run) and at < e for _, s, e in taken):
+            free = lambda a, b: not any(s < b and a < e for _, s, e in taken)
+            if KNOWN.fullmatch(run):
                 continue
-            # Long runs go in windows: the encoder's time grows faster than a word's length.
-            tokens = sum(len(encoding(vocabulary).encode_ordinary(run[i : i + 256])) for i in range(0, len(run), 256))
-            if len(run) < ratio * tokens:
+            if free(at, at + len(run)) and _is_dense(run, len(_lengths(run, vocabulary)), ratio):
                 out.append(("dense", at, at + len(run)))
+            else:
+                out += [("dense", at + a, at + b) for a, b in _inside(run, vocabulary, ratio) if free(at + a, at + b)]
     return out
 
 

@@ -183,6 +183,19 @@ def test_secret_kinds():
     assert key not in cleaned and "hunter22" not in cleaned and "AKIA" not in cleaned and uuid in cleaned and "internationalization" in cleaned
 
 
+def test_secrets_without_digits_or_behind_readable_text():
+    r, letters = random.Random(7), "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ"
+    key = lambda n, of: "".join(r.choice(of) for _ in range(n))
+    covered = lambda text, k: any(a <= text.index(k) and text.index(k) + len(k) <= b for _, a, b in S.find_secrets(text)[1])
+    assert all(covered(f"see {k} here", k) for n in (20, 32, 40) for k in (key(n, letters) for _ in range(100)))
+    for before in ("documents/archive/customers/", "my-application-service-account-key-", "service/production/customer/billing/", "backup/configuration/production/database/credentials/"):
+        for n in (20, 32):
+            assert sum(covered(before + k, k) for k in (key(n, letters + "0123456789") for _ in range(100))) >= 98
+    uuid = "123e4567-e89b-12d3-a456-426614174000"
+    for clean in ("Donaudampfschifffahrtsgesellschaft", "Rindfleischetikettierungsueberwachungsaufgabenuebertragungsgesetz", "internationalizationConfigurationManager", "electroencefalografista", "hello-world-this-is-a-test", f"documents/archive/{uuid}/customers", "backup/configuration/production/2024-01-15"):
+        assert S.find_secrets(clean)[1] == []
+
+
 def test_secret_odd_rows(spark, odd_docs, empty_docs):
     assert S.scan_secrets(odd_docs).where("spans <> ''").count() == 0 and S.scan_secrets(odd_docs).count() == 8
     out = S.redact_secrets(odd_docs)
