@@ -10,8 +10,8 @@ language, those of the smallest id hash) and keeps at most MOST_WORDS words and
 MOST_GRAMS n-grams; it is broadcast. Scoring reads whole texts.
 
 Results for odd input: `und` with score 0 for null texts and texts without letters;
-rows with a null language teach nothing; words of any length count (n-grams are read
-over their first and last LONGEST letters); rows that repeat are scored each; with
+rows with a null language teach nothing; a chunk between white space is cut at what
+is no letter; words of any length count with all their n-grams, read in slices; rows that repeat are scored each; with
 nothing to learn from, every text is `und`.
 """
 
@@ -32,37 +32,45 @@ from .common import batches, claim, narrow, texts
 
 FIT_DOCS, MOST_WORDS, MOST_GRAMS, MOST_LANGUAGES = 1500, 150_000, 150_000, 200
 LENGTHS = (5, 4, 3, 2, 1)
-LONGEST = 64
+#: Letters of a word whose n-grams are held at once.
+SLICE = 4096
 #: Evidence of this many words at most weighs in full: long texts do not reach certainty by length alone.
 FULL_EVIDENCE = 60
 CACHED = 500_000
 _NO_LETTER = regex.compile(r"[^\p{L}\p{M}]+")
 
 
-def letters(chunk: bytes) -> str:
-    """A chunk's letters in lower case; marks inside it go."""
+def words(chunk: bytes) -> list[str]:
+    """A chunk's runs of letters in lower case."""
     s = chunk.decode("utf-8", "replace").lower()
-    return s if s.isalpha() else _NO_LETTER.sub("", s)
+    return [s] if s.isalpha() else [w for w in _NO_LETTER.split(s) if w]
 
 
-def grams(word: str, n: int) -> list[str]:
-    w = f"\x02{word if len(word) <= 2 * LONGEST else word[:LONGEST] + word[-LONGEST:]}\x03"
-    return [w[i : i + n] for i in range(len(w) - n + 1)] if n > 1 else list(word[: 2 * LONGEST])
+def grams(word: str, n: int) -> Iterator[list[str]]:
+    """All n-grams of a word with its ends marked, in slices."""
+    w = f"\x02{word}\x03" if n > 1 else word
+    last = len(w) - n + 1
+    for i in range(0, last, SLICE):
+        yield [w[j : j + n] for j in range(i, min(i + SLICE, last))]
 
 
 def _count(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    words: dict[str, Counter] = {}
+    chunks: dict[str, Counter] = {}
     for b in batches(rows):
         for t, lang in zip(texts(b.column(0)), b.column(1).to_pylist(), strict=True):
-            words.setdefault(lang, Counter()).update(map(letters, t.split()))
-    for lang, counted in words.items():
-        counted.pop("", None)
+            chunks.setdefault(lang, Counter()).update(t.split())
+    for lang, seen in chunks.items():
+        counted: Counter = Counter()
+        for c, k in seen.items():
+            for w in words(c):
+                counted[w] += k
         out: Counter = Counter()
         for w, k in counted.items():
             out[w, 0] += k
             for n in LENGTHS:
-                for g in grams(w, n):
-                    out[g, n] += k
+                for part in grams(w, n):
+                    for g in part:
+                        out[g, n] += k
         items = list(out.items())
         for i in range(0, len(items), 50_000):
             part = items[i : i + 50_000]
@@ -100,7 +108,7 @@ def learn(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
 
 
 class Scorer(dict):
-    """chunk -> row of `matrix`; row 0 is for chunks without letters."""
+    """chunk -> row of `matrix`, the sum over its words, and of `words_in`, their number; row 0 is for chunks without letters."""
 
     def __init__(self, model: dict):
         self.tables, self.n = model["tables"], len(model["langs"])
@@ -108,25 +116,33 @@ class Scorer(dict):
 
     def reset(self) -> None:
         self.clear()
-        self.matrix, self.used = np.zeros((1024, self.n), np.float32), 1
+        self.matrix, self.words_in, self.used = np.zeros((1024, self.n), np.float32), np.zeros(1024, np.int64), 1
 
     def vector(self, word: str) -> np.ndarray:
         if (v := self.tables.get(0, {}).get(word)) is not None:
             return v
         for n in LENGTHS:
             t = self.tables.get(n, {})
-            if known := [t[g] for g in grams(word, n) if g in t]:
-                return np.mean(known, axis=0)
+            total, seen = np.zeros(self.n, np.float64), 0
+            for part in grams(word, n):
+                if known := [t[g] for g in part if g in t]:
+                    total += np.sum(known, axis=0)
+                    seen += len(known)
+            if seen:
+                return (total / seen).astype(np.float32)
         return np.zeros(self.n, np.float32)
 
     def __missing__(self, chunk: bytes) -> int:
-        word = letters(chunk)
-        if not word:
+        found = words(chunk)
+        if not found:
             self[chunk] = 0
             return 0
         if self.used == len(self.matrix):
             self.matrix = np.concatenate([self.matrix, np.zeros_like(self.matrix)])
-        self.matrix[self.used] = self.vector(word)
+            self.words_in = np.concatenate([self.words_in, np.zeros_like(self.words_in)])
+        self.matrix[self.used], self.words_in[self.used] = 0, len(found)
+        for word in found:
+            self.matrix[self.used] += self.vector(word)
         self[chunk] = self.used
         self.used += 1
         return self.used - 1
@@ -137,7 +153,7 @@ class Scorer(dict):
             self.reset()
         chunks = text.split()
         rows = np.fromiter(map(self.__getitem__, chunks), np.int64, len(chunks))
-        n = int((rows > 0).sum())
+        n = int(self.words_in[rows].sum())
         if not n:
             return -1, 0.0
         s = self.matrix[rows].sum(0, dtype=np.float64) * (min(n, FULL_EVIDENCE) / n)

@@ -220,6 +220,16 @@ def test_language_backoff_and_odd_rows(spark, make_docs, odd_docs, empty_docs):
     assert G.learn(empty_docs) is None and G.identify(make_docs(["a"]), None).first()["lang_pred"] == "und"
 
 
+def test_language_of_whole_words(spark, make_docs):
+    model = G.learn(make_docs(["the house and the garden"] * 4, "en").union(make_docs(["das haus und der garten"] * 4, "de", 10)))
+    ends, middle = "thehouseandthegarden" * 10, "dashausgarten" * 500
+    got = {r["doc_id"]: r["lang_pred"] for r in G.identify(make_docs([ends + middle + ends, ends, "das,haus/und-der.garten", "the,house/and-the.garden"]), model).collect()}
+    assert got == {0: "de", 1: "en", 2: "de", 3: "en"}
+    assert G.words(b"Don't-STOP") == ["don", "t", "stop"]
+    assert sum(len(p) for p in G.grams("x" * 20_000, 3)) == 20_000
+    assert G.Scorer(model).score(b"das,haus") == G.Scorer(model).score(b"das haus")
+
+
 def test_quality_held_out(spark):
     labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
     rows = QUERIES["op10_quality_classifier"](spark, "/root/testdata/sf0.01").join(labels, "doc_id").where("held_out").collect()
