@@ -4,7 +4,7 @@ A rule names a host, which stands for its subdomains too, and a path prefix; the
 longest rule that fits a url decides. Pages that redirect to each other or name a
 canonical address are one resource: connected components over those links carry a
 block to every alias without a rule of its own, unless some member of the class is
-explicitly allowed.
+explicitly allowed. Link ends that are no rows of the pages count as members.
 
 Addresses are compared without fragment, by a 64-bit hash. Links are read from
 canonical link and refresh tags of the page, and from a table of redirects if there
@@ -95,19 +95,24 @@ def judge_urls(pages: DataFrame, rules: list[tuple[str, str]] | DataFrame = RULE
     columns source and target. class_id is null for pages without aliases."""
     url = F.col(url_col)
     base = pages.select(F.col(id_col).alias("_id"), url.alias("_url"), host_of(url).alias("host"), path_of(url).alias("path"), node_of(url).alias("_node"))
+    linked = pages.select(node_of(url).alias("a"), F.explode(link_targets(url, F.col(html_col))).alias("_t"))
+    links, ends = linked.select("a", node_of(F.col("_t")).alias("b")), linked.select("_t")
+    if redirects is not None:
+        links = links.union(redirects.select(node_of(F.col("source")), node_of(F.col("target"))))
+        ends = ends.union(redirects.select("source")).union(redirects.select("target"))
+    ends = ends.select(node_of(F.col("_t")).alias("_node"), host_of(F.col("_t")).alias("host"), path_of(F.col("_t")).alias("path")).where("_node is not null")
     if isinstance(rules, DataFrame) or len(rules) > INLINE_RULES:
         table = rules if isinstance(rules, DataFrame) else pages.sparkSession.createDataFrame(rules, "verdict string, rule string")
-        best = materialise(joined_match(base.select("host", "path"), table), "rules")
-        ruled = base.join(best, ["host", "path"], "left")
+        best = materialise(joined_match(base.select("host", "path").union(ends.select("host", "path")), table), "rules")
+        ruled, ends = base.join(best, ["host", "path"], "left"), ends.join(best, ["host", "path"])
     else:
-        ruled = base.withColumn("_best", inline_match(F.col("host"), F.col("path"), rules))
+        fit = inline_match(F.col("host"), F.col("path"), rules)
+        ruled, ends = base.withColumn("_best", fit), ends.withColumn("_best", fit)
     ruled = ruled.select("_id", "host", "path", "_node", F.col("_best.rule").alias("rule"), F.col("_best.verdict").alias("_own"))
 
-    links = pages.select(node_of(url).alias("a"), F.explode(link_targets(url, F.col(html_col))).alias("_t")).select("a", node_of(F.col("_t")).alias("b"))
-    if redirects is not None:
-        links = links.union(redirects.select(node_of(F.col("source")), node_of(F.col("target"))))
     classes = materialise(components(links), "alias-classes")
-    own = ruled.where("_own is not null and _node is not null").groupBy("_node").agg(F.max("_own").alias("_own"))
+    verdicts = ruled.select("_node", "_own").union(ends.select("_node", "_best.verdict"))
+    own = verdicts.where("_own is not null and _node is not null").distinct()
     decided = classes.join(own, classes["node"] == own["_node"]).groupBy("component").agg(F.max((F.col("_own") == "block").cast("int")).alias("_b"), F.max((F.col("_own") == "allow").cast("int")).alias("_a"))
     spread = materialise(classes.join(decided, "component", "left").select(F.col("node").alias("_node"), F.col("component").alias("class_id"), F.expr("_b = 1 and _a = 0").alias("_blocked")), "aliases")
     out = ruled.join(spread, "_node", "left")

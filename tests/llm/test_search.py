@@ -85,3 +85,14 @@ def test_joined_rules_equal_inline(spark):
     df = spark.read.parquet(f"{SF}/pages.parquet")
     table = spark.createDataFrame(U.RULES, "verdict string, rule string")
     assert U.judge_urls(df).exceptAll(U.judge_urls(df, table)).isEmpty()
+
+
+def test_rules_fit_link_ends_that_are_no_pages(spark):
+    tag = '<link rel="canonical" href="{}">'.format
+    rows = [(1, "http://a.net/x", tag("http://a.org/es/x")), (2, "http://b.com/en/y", ""), (3, "http://b.net/y", tag("http://b.com/en/y") + tag("http://example.com/en/7")), (4, "http://c.net/z", "")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    moved = spark.createDataFrame([("http://c.net/z", "http://c.org/es/z")], "source string, target string")
+    table = spark.createDataFrame(U.RULES, "verdict string, rule string")
+    for rules in (U.RULES, table):
+        got = {r["page_id"]: (r["rule"], r["verdict"]) for r in U.judge_urls(df, rules, moved).collect()}
+        assert got == {1: (None, "block"), 2: ("com/en/", "block"), 3: (None, "allow"), 4: (None, "block")}
