@@ -67,7 +67,8 @@ def join_then_dedup(edges: DataFrame, max_hops: int = 64, row_budget: int = 5_00
 
 
 def dataframe_loop(edges: DataFrame, max_rounds: int = 100) -> DataFrame:
-    """Plain join, union and distinct in a loop, without placement, index or hints."""
+    """Plain join, union and distinct in a loop, without placement, index or hints; raises if
+    it is not whole after `max_rounds`."""
     e = edges.select("src", "dst")
     nxt = e.select(F.col("src").alias("dst"), F.col("dst").alias("nxt"))
     full = cut(e.distinct())
@@ -76,9 +77,9 @@ def dataframe_loop(edges: DataFrame, max_rounds: int = 100) -> DataFrame:
         full = cut(full.union(full.join(nxt, "dst").select("src", F.col("nxt").alias("dst"))).distinct())
         m = full.count()
         if m == n:
-            break
+            return full
         n = m
-    return full
+    raise RuntimeError(f"no fixpoint after {max_rounds} rounds")
 
 
 def recursive_cte(edges: DataFrame, view: str = "recql_cte_edges") -> DataFrame:

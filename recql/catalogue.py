@@ -112,7 +112,15 @@ _baseline("tc_broadcast_part_q50", "part_q50", B.broadcast_static)
 _baseline("tc_staged_part_q50", "part_q50", B.staged_partitioned)
 _baseline("tc_rebuild_index_part_q50", "part_q50", B.rebuild_index)
 _baseline("tc_no_local_dedup_part_q50", "part_q50", B.no_local_dedup)
-query(TC8, "tc_join_then_dedup_conv")(lambda s, d: B.join_then_dedup(W.conv_chain(s, d))[0])
+
+
+def _whole(found: tuple[DataFrame | None, str]) -> DataFrame:
+    if found[0] is None:
+        raise RuntimeError(found[1])
+    return found[0]
+
+
+query(TC8, "tc_join_then_dedup_conv")(lambda s, d: _whole(B.join_then_dedup(W.conv_chain(s, d))))
 query(TC8, "tc_dataframe_loop_conv")(lambda s, d: B.dataframe_loop(W.conv_chain(s, d)))
 query(TC8, "tc_recursive_cte_conv")(lambda s, d: B.recursive_cte(W.conv_chain(s, d)))
 

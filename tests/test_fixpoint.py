@@ -176,3 +176,14 @@ def test_set_operators(spark):
     assert set_equal(dedup(e, "sort"), dedup(e, "hash")) and dedup(e, "sort").count() == 2
     for how in ("sort", "hash", "tagged"):
         assert pairs(difference(dedup(e), edges(spark, [(3, 4)]), how)) == [(1, 2)]
+
+
+def test_loops_that_are_not_whole_raise(spark):
+    from recql import baselines, catalogue
+
+    chain = spark.createDataFrame([(i, i + 1) for i in range(6)], "src long, dst long")
+    assert baselines.dataframe_loop(chain).count() == 21
+    with pytest.raises(RuntimeError):
+        baselines.dataframe_loop(chain, max_rounds=2)
+    with pytest.raises(RuntimeError):
+        catalogue._whole(baselines.join_then_dedup(chain, max_hops=2))
