@@ -3,15 +3,18 @@
 The lengths of all pieces are counted into a histogram, at most one entry for each
 length up to the sequence length. A configuration is a multiset of lengths that fits
 one sequence; the program asks for the fewest configurations that cover the
-histogram. It is solved on the driver by multiplicative weights: each round prices a
-length by how little of it is covered yet, finds the dearest configuration by a
-knapsack recursion, and adds a share of it. Fractions are rounded down; what is
-left over is placed by best fit decreasing, on (pattern, multiplicity) runs instead
-of single bins. All this depends on the number of lengths, not of documents.
+histogram. It is solved on the driver by multiplicative weights (`fractional_cover`):
+prices of lengths and amounts of configurations chase each other, a knapsack recursion
+finds the configurations that the prices make worth offering, and the prices bound the
+optimum from below. Amounts are rounded in a few ways; what is left over is placed by
+best fit decreasing, on (pattern, multiplicity) runs instead of single bins, and the
+plan of fewest sequences is taken, best fit alone among them. All this depends on the
+number of lengths, not of documents.
 
 Pieces then find their place by arithmetic alone: a piece's rank among pieces of its
-length (counted in buckets of hashed ids, so that a length which a third of all
-pieces have is dealt to many tasks) says which run, bin and slot it has.
+length says which run, bin and slot it has. Ranks are counted in buckets of hashed ids,
+as many as the square root of a length's pieces: so both a bucket and the list of a
+length's buckets stay small when a third of all pieces have one length.
 
 Results for odd input: null texts count as empty; an empty text is its end id alone;
 texts of any length are cut into whole pieces; rows that repeat an id are placed
@@ -21,8 +24,10 @@ each; an empty table packs into no sequence.
 from __future__ import annotations
 
 import bisect
+import math
 import zlib
 from collections.abc import Iterator
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -35,9 +40,8 @@ from ..storage import materialise
 from .common import batches, claim, narrow, texts
 
 CAPACITY, END_ID, TOKENIZER = 2048, 0, "word_bpe_49k.json"
-ROUNDS, SHARE, ETA, SLACK = 120, 0.5, 0.05, 0.01
-#: Rows of a length that are ranked together.
-RANK_BUCKET = 1024
+#: Rounds of pricing and steps of the weights between them, size of a step, how near the best a configuration must come to be offered, and at what share of its largest use.
+ROUNDS, STEPS, ETA, SLACK, NEWCOMER = 25, 400, 0.25, 0.05, 0.05
 #: Entries of each of the two generations of a worker's word cache.
 CACHED = 300_000
 
@@ -93,7 +97,7 @@ class WordIds(dict):
             # Most chunks are letters, perhaps with one mark after them: the pattern would cut them just so.
             if s.isalpha():
                 v = self.part(s)
-            elif s[:-1].isalpha() and not s[-1].isnumeric():
+            elif s[:-1].isalpha() and not s[-1].isnumeric() and not s[-1].isspace():
                 v = self.part(s[:-1]) + self.part(s[-1])
             else:
                 v = b"".join(map(self.part, self.SPLIT.findall(s)))
@@ -146,6 +150,7 @@ def cut_pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 
 Pattern = tuple[tuple[int, int], ...]
+Runs = list[tuple[Pattern, int]]
 
 
 def dearest(price: np.ndarray, capacity: int, slack: float = 0.0) -> list[Pattern]:
@@ -178,71 +183,155 @@ def dearest(price: np.ndarray, capacity: int, slack: float = 0.0) -> list[Patter
     return out
 
 
-def fractional_cover(counts: np.ndarray, capacity: int, rounds: int = ROUNDS) -> dict[Pattern, float]:
-    """Multiplicative-weights solution of the covering program; no length is covered
-    more than once over. A length's weight falls exponentially with its covered share."""
-    need, covered, out = counts.astype(float), np.zeros(len(counts)), {}
-    size = np.arange(len(counts)) / capacity
+def worth(pattern: Pattern, price: np.ndarray) -> float:
+    return float(sum(price[l] * a for l, a in pattern))
+
+
+@dataclass
+class Cover:
+    """Amounts of configurations whose sum is `total`, and the least sum that any cover can have."""
+
+    amounts: dict[Pattern, float]
+    total: float
+    bound: float
+    averaged: dict[Pattern, float] = field(default_factory=dict)
+
+
+def fractional_cover(need: np.ndarray, capacity: int, start: Runs, rounds: int = ROUNDS, steps: int = STEPS) -> Cover:
+    """The covering program by multiplicative weights. Every length has a weight, its
+    price, which grows exponentially while less of it is covered than is needed and
+    falls while more is; every configuration has an amount, which grows while its
+    lengths' prices exceed the one sequence that it costs and falls while they do not.
+    Each step looks one step ahead (the last change counts twice), and the later steps
+    of a round are averaged. After each round the knapsack adds the dearest
+    configurations and bounds the program from below: prices divided by the dearest
+    configuration are a solution of the dual. It ends when that bound, rounded up,
+    is reached."""
+    rows = np.flatnonzero(need)
+    n, at = need[rows].astype(float), np.full(capacity + 1, -1)
+    at[rows] = np.arange(len(rows))
+    known: dict[Pattern, int] = {}
+    amount = np.zeros(0)
+    alone = n / (capacity // rows)  # sequences that a length takes by itself
+
+    def offer(patterns: list[Pattern], share: float) -> None:
+        nonlocal amount
+        new = [p for p in dict.fromkeys(patterns) if p not in known]
+        known.update({p: len(known) + i for i, p in enumerate(new)})
+        amount = np.append(amount, [share * min(need[l] / a for l, a in p) for p in new])
+
+    offer([p for p, _ in start], 0.0)
+    for p, m in start:
+        amount[known[p]] += m
+    weight = rows / capacity
+    best = Cover({p: float(x) for p, x in zip(known, amount, strict=True)}, float(amount.sum()), float((rows * n).sum() / capacity))
+    mean_weight = weight
     for _ in range(rounds):
-        left = need - covered
-        open_ = left > 1e-9 * np.maximum(need, 1)
-        if not open_.any():
+        for w in (weight, mean_weight):
+            price = np.zeros(capacity + 1)
+            price[rows] = w
+            found = dearest(price, capacity, SLACK)
+            best.bound = max(best.bound, float((w * n).sum() / worth(found[0], price)))
+            offer(found, NEWCOMER)
+        if np.ceil(best.total - 1e-6) <= np.ceil(best.bound - 1e-6):
             break
-        ratio = np.divide(covered, need, out=np.ones_like(need), where=need > 0)
-        for p in dearest(np.where(open_, size * np.exp(-ETA * ratio), 0.0), capacity, SLACK):
-            amount = min(min(need[l] - covered[l], max(SHARE * need[l], a)) / a for l, a in p)
-            if amount > 1e-9:
-                out[p] = out.get(p, 0.0) + amount
-                for l, a in p:
-                    covered[l] += a * amount
-    return out
-
-
-def solve(counts: dict[int, int], capacity: int = CAPACITY, rounds: int = ROUNDS) -> list[tuple[Pattern, int]]:
-    """(pattern, number of sequences) runs that hold each length as often as counted."""
-    need = np.zeros(capacity + 1, np.int64)
-    for l, n in counts.items():
-        need[l] += n
-    runs: list[tuple[Pattern, int]] = []
-    for p, x in fractional_cover(need, capacity, rounds).items():
-        m = min([int(x + 1e-9), *(int(need[l]) // a for l, a in p)])
-        if m > 0:
-            runs.append((p, m))
-            for l, a in p:
-                need[l] -= a * m
-    # Best fit decreasing for the rest. open_: room left -> stack of (pattern so far, multiplicity).
-    open_: dict[int, list[tuple[dict[int, int], int]]] = {}
+        col = np.repeat(np.arange(len(known)), [len(p) for p in known])
+        row = np.array([at[l] for p in known for l, _ in p])
+        held = np.array([a for p in known for _, a in p], float)
+        share = held / n[row]
+        covered = lambda x: np.bincount(row, share * x[col], len(rows))  # noqa: B023, E731
+        gained = lambda y: np.bincount(col, held * y[row], len(known))  # noqa: B023, E731
+        log_x, log_y = np.log(np.maximum(amount, 1e-9)), np.log(np.maximum(weight, 1e-12))
+        cover, gain = covered(amount), gained(weight)
+        sum_x, sum_y = np.zeros(len(known)), np.zeros(len(rows))
+        for t in range(steps):
+            now_cover, now_gain = covered(amount), gained(weight)
+            log_x = np.maximum(log_x + np.clip(ETA * (2 * now_gain - gain - 1), -1, 1), -25)
+            log_y = np.maximum(log_y - np.clip(ETA * (2 * now_cover - cover - 1), -1, 1), -40)
+            cover, gain = now_cover, now_gain
+            amount, weight = np.exp(log_x), np.exp(log_y)
+            if t >= steps // 2:
+                sum_x, sum_y = sum_x + amount, sum_y + weight
+        mean, mean_weight = sum_x / (steps - steps // 2), sum_y / (steps - steps // 2)
+        best.averaged = {p: float(x) for p, x in zip(known, mean, strict=True)}
+        for x in (amount, mean):  # what is not covered in full is topped up by itself
+            total = float(x.sum() + (np.maximum(0, 1 - covered(x)) * alone).sum())
+            if total < best.total:
+                best.total, best.amounts = total, {p: float(v) for p, v in zip(known, x, strict=True)}
+    return best
+
+
+def best_fit(need: np.ndarray, capacity: int, begun: Runs = ()) -> Runs:
+    """Best fit decreasing of `need` into begun and new sequences, whole runs of equal ones at a time."""
+    open_: dict[int, list[tuple[dict[int, int], int]]] = {}  # room left -> (pattern so far, multiplicity)
     rooms: list[int] = []
 
     def push(room: int, pattern: dict[int, int], m: int) -> None:
-        if room not in open_:
-            bisect.insort(rooms, room)
-            open_[room] = []
-        open_[room].append((pattern, m))
+        if m > 0:
+            if room not in open_:
+                bisect.insort(rooms, room)
+                open_[room] = []
+            open_[room].append((pattern, m))
 
+    for p, m in begun:
+        push(capacity - sum(l * a for l, a in p), dict(p), m)
     for l in np.flatnonzero(need)[::-1].tolist():
         n = int(need[l])
         while n:
             at = bisect.bisect_left(rooms, l)
             if at == len(rooms):
-                per = min(capacity // l, n)
-                m = n // per
-                push(capacity - per * l, {l: per}, m)
-                n -= per * m
-                continue
-            room = rooms[at]
-            pattern, m = open_[room].pop()
-            if not open_[room]:
-                del open_[room], rooms[at]
-            per = min(room // l, max(1, n // m))
-            used = min(m, n // per)
-            push(room - per * l, pattern | {l: pattern.get(l, 0) + per}, used)
-            if used < m:
-                push(room, pattern, m - used)
-            n -= per * used
-    for stack in open_.values():
-        runs += [(tuple(sorted(p.items(), reverse=True)), m) for p, m in stack]
-    return runs
+                room, pattern, m = capacity, {}, n
+            else:
+                room = rooms[at]
+                pattern, m = open_[room].pop()
+                if not open_[room]:
+                    del open_[room], rooms[at]
+            per = room // l
+            filled = min(m, n // per)
+            last = min(n - filled * per, per) if filled < m else 0
+            push(room - per * l, pattern | {l: pattern.get(l, 0) + per}, filled)
+            if last:
+                push(room - last * l, pattern | {l: pattern.get(l, 0) + last}, 1)
+            if pattern:
+                push(room, pattern, m - filled - (last > 0))
+            n -= filled * per + last
+    return [(tuple(sorted(p.items(), reverse=True)), m) for stack in open_.values() for p, m in stack]
+
+
+def rounded(amounts: dict[Pattern, float], need: np.ndarray, capacity: int, rule) -> Runs:
+    """Whole numbers of the configurations, the largest amounts first, none beyond need; the rest by best fit."""
+    left, runs = need.copy(), []
+    for p, x in sorted(amounts.items(), key=lambda i: (-i[1], i[0])):
+        m = min([int(rule(x)), *(int(left[l]) // a for l, a in p)])
+        if m > 0:
+            runs.append((p, m))
+            for l, a in p:
+                left[l] -= a * m
+    return best_fit(left, capacity, runs)
+
+
+def plan_sequences(counts: dict[int, int], capacity: int = CAPACITY, rounds: int = ROUNDS) -> tuple[Runs, float]:
+    """(pattern, number of sequences) runs that hold each length as often as counted,
+    never more sequences than best fit decreasing takes, and the least number that any
+    plan could have."""
+    need = np.zeros(capacity + 1, np.int64)
+    for l, n in counts.items():
+        need[l] += n
+    if not need.any():
+        return [], 0.0
+    used = lambda runs: sum(m for _, m in runs)
+    best = best_fit(need, capacity)
+    cover = fractional_cover(need, capacity, best, rounds)
+    for amounts in (cover.amounts, cover.averaged):
+        for rule in (lambda x: np.floor(x + 1e-6), np.rint, lambda x: np.ceil(x - 1e-3)):
+            if used(best) > np.ceil(cover.bound - 1e-6):
+                best = min(best, rounded(amounts, need, capacity, rule), key=used)
+    return best, cover.bound
+
+
+def solve(counts: dict[int, int], capacity: int = CAPACITY, rounds: int = ROUNDS) -> Runs:
+    """The runs of `plan_sequences` alone."""
+    return plan_sequences(counts, capacity, rounds)[0]
 
 
 def places(runs: list[tuple[Pattern, int]]) -> list[tuple[int, int, int, int, int, int]]:
@@ -287,7 +376,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY, rounds: int = ROUNDS) -> D
     for l in {r[0] for r in rows}:
         own = np.array([r[1:] for r in rows if r[0] == l], np.int64)
         plan[l] = (own[:, 0], own[:, 2], own[:, 3], own[:, 4])
-    counts = spark.createDataFrame([(l, max(1, -(-n // RANK_BUCKET))) for l, n in hist.items()], "length long, _buckets long")
+    counts = spark.createDataFrame([(l, math.isqrt(n) + 1) for l, n in hist.items()], "length long, _buckets long")
     dealt = pieces.join(F.broadcast(counts), "length").withColumn("_bucket", F.pmod(F.xxhash64("doc_id", "piece"), F.col("_buckets"))).drop("_buckets")
     per = dealt.groupBy("length", "_bucket").agg(F.count("*").alias("_n"))
     before = F.coalesce(F.sum("_n").over(Window.partitionBy("length").orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))

@@ -1,5 +1,6 @@
 """Packing, segmentation, secrets, languages, quality, the language model and the pipeline."""
 
+import bisect
 import hashlib
 import math
 import random
@@ -88,6 +89,49 @@ def test_packing_plan_holds_every_piece(seed):
     assert ranks == dict(counts)
 
 
+def plain_best_fit(counts, capacity=2048):
+    rooms = []
+    for l in sorted(counts, reverse=True):
+        for _ in range(counts[l]):
+            at = bisect.bisect_left(rooms, l)
+            room = rooms.pop(at) if at < len(rooms) else capacity
+            bisect.insort(rooms, room - l)
+    return len(rooms)
+
+
+HISTOGRAMS = [({1025: 1000, 1023: 400, 600: 500}, 1000), ({1100: 1000, 500: 1000, 300: 500}, 1000), ({1200: 900, 847: 500, 700: 600, 30: 2000}, 1000), ({700: 3000, 650: 2500, 400: 900, 1400: 800}, 2925)]
+
+
+@pytest.mark.parametrize(("counts", "most"), HISTOGRAMS)
+def test_program_beats_or_meets_best_fit(counts, most):
+    runs, bound = K.plan_sequences(counts)
+    used = sum(m for _, m in runs)
+    assert used <= most and bound <= used + 1e-6 and used <= math.ceil(bound - 1e-6)  # proven to be the fewest
+    assert used <= plain_best_fit(counts)
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_program_on_random_histograms(seed):
+    r = random.Random(seed)
+    counts = {r.randint(1, 2048): r.randint(1, 30) for _ in range([60, 300, 12, 5][seed])}
+    runs, bound = K.plan_sequences(counts)
+    need = np.zeros(2049, np.int64)
+    for l, n in counts.items():
+        need[l] = n
+    plain = plain_best_fit(counts)
+    assert sum(m for _, m in K.best_fit(need, 2048)) == plain
+    assert bound - 1e-6 <= sum(m for _, m in runs) <= plain and bound >= sum(l * n for l, n in counts.items()) / 2048 - 1e-6
+
+
+def test_ids_of_random_strings_equal_the_tokenizers():
+    t, w, r = tokenizer(), K.word_ids(K.tokenizer_path()), random.Random(5)
+    letters = "abcXYZ019'.,-!\x85\xa0\x1c\x1f\u2003\u3000\u00e9\u00c9\u00f1\u00df\u00b2\u00bd\u00aa\u00b5\xad<|>s\u0442\u0416\u4e2d\U0001f600\u0301"
+    for _ in range(50_000):
+        s = "".join(r.choice(letters) for _ in range(r.randint(1, 6))) + r.choice(["", " ", "\n"]) + "".join(r.choice(letters) for _ in range(r.randint(0, 5)))
+        assert np.frombuffer(w.of(s.encode()), "<u4").tolist() == t.encode(s, add_special_tokens=False).ids, s
+    assert np.frombuffer(w.of("hello\xa0 world".encode()), "<u4").tolist() == [3306, 1002]
+
+
 def test_knapsack_is_exact():
     price = np.zeros(31)
     price[[7, 11, 13]] = [7.1, 11.5, 13.2]
