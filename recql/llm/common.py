@@ -10,7 +10,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..shipping import ship
@@ -33,6 +33,27 @@ def narrow(docs: DataFrame, id_col: str, text_col: str, *more: str) -> DataFrame
     return docs.select(F.col(id_col).cast("long").alias("_id"), text_or_empty(text_col).alias("_text"), *[F.col(c) for c in more])
 
 
+def keep_rows(docs: DataFrame, gone: DataFrame, repeated: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """`docs` without the rows of `gone`, and with one row each for those of `repeated`;
+    both hold ids and texts, as (_row_id, _row_sha) with SHA-256 in lowercase hex. Of
+    repeated rows that differ elsewhere, the one whose other columns come first as JSON
+    stays. A text is hashed only where its id is named."""
+    text = F.sha2(text_or_empty(text_col), 256)
+
+    def named(some: DataFrame) -> Column:
+        return docs[id_col].eqNullSafe(some["_row_id"]) & text.startswith(some["_row_sha"])
+
+    kept = docs.join(gone, named(gone), "left_anti")
+    if repeated.isEmpty():
+        return kept.select(docs.columns)
+    once = kept.join(repeated, named(repeated), "left_anti").select(docs.columns)
+    others = [F.col(f"`{c}`") for c in docs.columns if c not in (id_col, text_col)]
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    order = F.to_json(F.struct(F.lit(0), *others))
+    one = kept.join(repeated, named(repeated), "left_semi").groupBy(F.col(id_col).alias("_row_id"), text.alias("_row_sha")).agg(F.min_by(row, order).alias("_row"))
+    return once.unionByName(one.select("_row.*"))
+
+
 def texts(column: pa.ChunkedArray | pa.Array) -> list[bytes]:
     """UTF-8 bytes of a string column without making str objects."""
     return column.cast(pa.large_binary()).to_pylist()

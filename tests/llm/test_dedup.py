@@ -105,3 +105,55 @@ def test_near_whole_table(spark):
     got = QUERIES["op4_minhash_near_dedup"](spark, DATA).collect()
     assert {r["doc_id"]: r["component_id"] for r in got} == classes(docs, 85)
     assert all(r["n_shingles"] == len(shingles(dict(docs)[r["doc_id"]])) and r["kept"] == (r["doc_id"] == r["component_id"]) for r in got)
+
+
+ROW = "doc_id long, text string, lang string, source string, n_chars long, extra map<string,int>"
+
+
+@pytest.mark.parametrize("drop", [E.drop_copies, N.drop_near_copies])
+def test_no_text_goes_for_the_sake_of_another_with_its_id(spark, drop):
+    rows = [(1, "same"), (2, "same"), (1, "wholly different"), (3, "x y"), (3, "x y"), (None, "x y"), (None, "only here"), (None, "only here")]
+    docs = spark.createDataFrame([(i, t, f"l{k}", None, 1, {"k": k}) for k, (i, t) in enumerate(rows)], ROW)
+    got = drop(docs)
+    assert got.columns == docs.columns
+    assert sorted((str(r["doc_id"]), r["text"]) for r in got.collect()) == sorted([("2" if drop is E.drop_copies else "1", "same"), ("1", "wholly different"), ("3", "x y"), ("None", "only here")])
+    assert {r["lang"] for r in got.collect()} >= {"l2", "l3", "l6"}  # of repeated rows, the first by its other columns
+
+
+@pytest.mark.parametrize("drop", [E.drop_copies, N.drop_near_copies])
+def test_every_distinct_text_stays_once(spark, make_docs, drop, prose):
+    r = random.Random(3)
+    texts = [prose(i, 30) for i in range(25)]
+    rows = [(r.randint(0, 9), r.choice(texts)) for _ in range(300)]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    got = [(x["doc_id"], x["text"]) for x in drop(docs).collect()]
+    best = max if drop is E.drop_copies else min
+    assert sorted(got) == sorted((best(i for i, t in rows if t == text), text) for text in {t for _, t in rows})
+
+
+def test_near_rows_of_one_id_with_two_texts(spark, make_docs, prose):
+    a, b = prose(1, 80), prose(2, 80)
+    docs = spark.createDataFrame([(1, a), (2, a + " more"), (1, b), (4, b), (None, b), (None, a)], "doc_id long, text string")
+    got = sorted((str(r["doc_id"]), r["component_id"], r["kept"]) for r in N.near_duplicates(docs).collect())
+    assert got == sorted([("1", 1, True), ("2", 1, False), ("1", 1, True), ("4", 1, False), ("None", 1, False), ("None", 1, False)])
+
+
+def test_full_comparison_in_small_blocks(spark, make_docs, prose, monkeypatch):
+    """Buckets of many components, cut into blocks of few members and of few shingles."""
+    monkeypatch.setattr(N, "BLOCK", 5)
+    monkeypatch.setattr(N, "BLOCK_SHINGLES", 400)
+    monkeypatch.setattr(N, "band_keys", lambda sig: __import__("numpy").zeros((len(sig), N.BANDS), "int64") + 7)  # one bucket holds all
+    r = random.Random(8)
+    texts = []
+    for g in range(8):
+        base = prose(g, r.randint(40, 120)).split()
+        for _ in range(5):
+            w = list(base)
+            for _ in range(r.randint(0, 4)):
+                w[r.randrange(len(w))] = f"n{r.random()}"
+            texts.append(" ".join(w[: len(w) - r.randint(0, 6)]))
+    links = spark.createDataFrame([], "a long, b long")
+    sk = spark.createDataFrame([(i, len(shingles(t)), 1, i, t) for i, t in enumerate(texts)], "node long, size long, key long, label long, _text string")
+    more = N._full_comparison(sk.drop("_text"), sk.select("node", "_text"), 5, 85)
+    up = {r["node"]: r["component"] for r in N.components(links.union(more)).collect()}
+    assert {i: up.get(i, i) for i in range(len(texts))} == classes(list(enumerate(texts)), 85)
