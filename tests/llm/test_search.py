@@ -30,6 +30,50 @@ def test_recall_and_scores(spark):
     assert hits >= 0.9 * 20 * len(got)
 
 
+def test_longest_prefixes_with_a_constant_number_of_candidates(spark, monkeypatch):
+    """Data with structure: descent below the counted prefixes finds neighbours among few candidates."""
+    monkeypatch.setattr(V, "BLOCK", 64)
+    monkeypatch.setattr(V, "COUNTED", 3)
+    rng = np.random.default_rng(4)
+    centres = rng.standard_normal((60, 24))
+    x = np.float32(np.repeat(centres, 40, 0) + 0.05 * rng.standard_normal((2400, 24)))
+    df = spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)], "vec_id long, embedding array<float>")
+    got = V.nearest(df, F.col("vec_id") % 20 == 0, k=10, candidates=1200).collect()
+    y = x.astype(np.float64)
+    want = {q: [j for j in np.argsort(-(y @ y[q]), kind="stable") if j != q][:10] for q in range(0, 2400, 20)}
+    assert len(got) == 1200 and sum(r["vec_id"] in want[r["query_id"]] for r in got) >= 0.9 * 1200
+
+
+def test_held_prefixes_equal_plain_counts():
+    import pandas as pd
+
+    rng = np.random.default_rng(1)
+    s = rng.integers(0, 1 << 32, 500) >> rng.integers(0, 30, 500)
+    q = s[:20] ^ (1 << rng.integers(0, 20, 20))
+    part = pd.DataFrame({"_id": np.arange(520), "_string": np.concatenate([s, q]), "_level": [-1] * 500 + [3] * 20})
+    held = V._held_below(3)(part)
+    got = {(i, d): n for i, d, n in zip(held["_id"], held["_depth"], held["n"], strict=True)}
+    want = {(500 + i, d): n for i in range(20) for d in range(4, 33) if (n := sum(int(a) >> (32 - d) == int(q[i]) >> (32 - d) for a in s))}
+    assert got == want
+
+
+def test_best_products_with_many_ties():
+    v = np.array([[1.0, 0.0], [0.0, 1.0], [-1.0, 0.0], [0.0, 1.0], [0.6, 0.8]] * 3)
+    ids = np.array([9, 3, 8, 1, 7, 14, 12, 11, 2, 4, 20, 5, 6, 0, 13])
+    row, got, score = V.best_of(np.array([[1.0, 1.0], [0.0, -1.0]]), v, ids, 6)
+    for r, q in enumerate(([1.0, 1.0], [0.0, -1.0])):
+        want = sorted(range(15), key=lambda i: (-float(v[i] @ q), ids[i]))[:6]
+        assert got[row == r].tolist() == [ids[i] for i in want] and np.allclose(score[row == r], [v[i] @ q for i in want])
+
+
+def test_one_odd_first_row_hides_nothing(spark):
+    rows = [(0, [1.0])] + [(i, [1.0, float(i)]) for i in range(1, 41)]
+    for order in (rows, rows[::-1]):
+        df = spark.createDataFrame(order, "vec_id long, embedding array<float>").coalesce(1).withColumn("_id", F.lit("x")).withColumn("_v", F.lit(None).cast("int"))
+        got = V.nearest(df, F.col("vec_id") % 20 == 0, k=3).collect()
+        assert sorted((r["query_id"], r["rank"], r["vec_id"]) for r in got) == [(20, 1, 40), (20, 2, 39), (20, 3, 38), (40, 1, 39), (40, 2, 38), (40, 3, 37)]
+
+
 def test_ties_odd_vectors_and_lengths(spark):
     rows = [(i, [1.0, 0.0]) for i in range(30)] + [(40, [0.5, 0.5]), (41, None), (42, [0.0, 0.0]), (43, [1.0, None]), (44, [float("nan"), 1.0]), (45, [1.0]), (None, [1.0, 0.0]), (60, [3.0, 0.0]), (60, [3.0, 0.0])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
