@@ -6,11 +6,14 @@ their log frequencies, over n-grams of one length, shorter ones only where no lo
 one is known. A text's score is the sum over its words, turned into probabilities.
 
 The model is fitted on a bounded sample of labelled documents (FIT_DOCS of each
-language, those of the smallest id hash) and keeps at most MOST_WORDS words and
-MOST_GRAMS n-grams; it is broadcast. Scoring reads whole texts.
-
-Results for odd input: `und` with score 0 for null texts and texts without letters;
-rows with a null language teach nothing; a chunk between white space is cut at what
+language, fewer where that would be more than MOST_FIT in all; those of the smallest
+hash) and keeps the MOST_WORDS words and MOST_GRAMS n-grams that the sample has most
+often, of those seen LEAST_WORD and LEAST_GRAM times. It holds the languages in which
+each was seen, so its size does not grow with the product of both; it is broadcast.
+Any number of languages takes part. Scoring reads whole texts.
+
+Results for odd input: `und` with score 0 for null texts and texts without letters
+(combining marks alone are none); of languages equally likely the first by name; rows with a null language teach nothing; a chunk between white space is cut at what
 is no letter; words of any length count with all their n-grams, read in slices; rows that repeat are scored each; with
 nothing to learn from, every text is `und`.
 """
@@ -30,20 +33,23 @@ from pyspark.sql.window import Window
 from ..storage import materialise
 from .common import batches, claim, narrow, texts
 
-FIT_DOCS, MOST_WORDS, MOST_GRAMS, MOST_LANGUAGES = 1500, 150_000, 150_000, 200
+FIT_DOCS, MOST_FIT, MOST_WORDS, MOST_GRAMS, LEAST_WORD, LEAST_GRAM = 1500, 300_000, 150_000, 150_000, 2, 3
 LENGTHS = (5, 4, 3, 2, 1)
 #: Letters of a word whose n-grams are held at once.
 SLICE = 4096
 #: Evidence of this many words at most weighs in full: long texts do not reach certainty by length alone.
 FULL_EVIDENCE = 60
-CACHED = 500_000
+#: Chunks and floats that a worker's cache holds at most.
+CACHED, CACHED_FLOATS = 500_000, 16_000_000
+#: Probability mass that counts as one unseen occurrence.
+UNSEEN = 0.1
 _NO_LETTER = regex.compile(r"[^\p{L}\p{M}]+")
 
 
 def words(chunk: bytes) -> list[str]:
     """A chunk's runs of letters in lower case."""
     s = chunk.decode("utf-8", "replace").lower()
-    return [s] if s.isalpha() else [w for w in _NO_LETTER.split(s) if w]
+    return [s] if s.isalpha() else [w for w in _NO_LETTER.split(s) if any(map(str.isalpha, w))]
 
 
 def grams(word: str, n: int) -> Iterator[list[str]]:
@@ -77,34 +83,56 @@ def _count(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array([lang] * len(part), pa.string()), pa.array([k[0] for k, _ in part], pa.string()), pa.array([k[1] for k, _ in part], pa.int32()), pa.array([v for _, v in part], pa.int64())], names=["lang", "gram", "kind", "n"])
 
 
-def learn(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", may_learn: Column | None = None, fit_docs: int = FIT_DOCS) -> dict | None:
+def _sample(rows: DataFrame, fit_docs: int, most_fit: int) -> DataFrame:
+    """(_id, _text, lang) of at most `fit_docs` distinct rows a language. Hashes below a limit
+    that leaves somewhat more than that come first, so that no task holds a language's rows."""
+    keyed = rows.select("_id", "_text", "lang", F.xxhash64("_id", "_text").alias("_h"))
+    sizes = materialise(keyed.groupBy("lang").agg(F.count("*").alias("_n")), "lang-sizes")
+    each = max(1, min(fit_docs, most_fit // max(1, sizes.count())))
+    below = (2 * each + 100) / F.col("_n") * float(2**64) - float(2**63)
+    near = keyed.join(F.broadcast(sizes), "lang").where(F.col("_h").cast("double") < below)
+    ids = near.groupBy("lang", "_h", "_id").agg(F.count("*").alias("_n"))
+    picked = materialise(ids.withColumn("_r", F.row_number().over(Window.partitionBy("lang").orderBy("_h", "_id"))).where(F.col("_r") <= each).select("lang", "_h", "_id"), "lang-sample")
+    return near.drop("_n").join(F.broadcast(picked), ["lang", "_h", "_id"], "left_semi").groupBy("lang", "_h", "_id").agg(F.first("_text").alias("_text"))
+
+
+def learn(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", may_learn: Column | None = None, fit_docs: int = FIT_DOCS, most_fit: int = MOST_FIT, most_words: int = MOST_WORDS, most_grams: int = MOST_GRAMS) -> dict | None:
     rows = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
     if may_learn is not None:
         rows = rows.where(may_learn)
-    ids = rows.select(F.col(id_col).alias("_id"), F.col(lang_col).alias("lang"), F.xxhash64(id_col).alias("_h"))
-    # The window keeps `fit_docs` rows a language in each task before anything is shuffled.
-    picked = materialise(ids.withColumn("_r", F.row_number().over(Window.partitionBy("lang").orderBy("_h", "_id"))).where(F.col("_r") <= fit_docs).select("_id", "_h", "lang").limit(fit_docs * MOST_LANGUAGES), "lang-sample")
-    sample = rows.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), F.col(lang_col).alias("lang")).join(F.broadcast(picked.select("_id", "lang").distinct()), ["_id", "lang"])
+    sample = _sample(rows.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), F.col(lang_col).cast("string").alias("lang")), fit_docs, most_fit)
     counts = materialise(sample.select("_text", "lang").mapInArrow(_count, "lang string, gram string, kind int, n long").groupBy("lang", "gram", "kind").agg(F.sum("n").alias("n")), "lang-counts")
-    langs = sorted(r[0] for r in counts.select("lang").distinct().limit(MOST_LANGUAGES).collect())
+    totals: dict[int, dict[str, int]] = {}
+    for r in counts.groupBy("lang", "kind").agg(F.sum("n").alias("n")).collect():  # a row for each language and length
+        totals.setdefault(r["kind"], {})[r["lang"]] = r["n"]
+    langs = sorted({lang for t in totals.values() for lang in t})
     if not langs:
         return None
-    totals = {(r["lang"], r["kind"]): r["n"] for r in counts.groupBy("lang", "kind").agg(F.sum("n").alias("n")).collect()}
-    at = {lang: i for i, lang in enumerate(langs)}
-    model: dict = {"langs": langs, "tables": {}}
 
-    def top(rows: DataFrame, most: int) -> list:
+    def top(rows: DataFrame, most: int) -> pa.Table:
         best = rows.groupBy("kind", "gram").agg(F.sum("n").alias("_all")).orderBy(F.desc("_all"), "kind", "gram").limit(most)
-        return counts.join(best, ["kind", "gram"]).select("lang", "gram", "kind", "n").collect()
+        return counts.join(best, ["kind", "gram"]).select("kind", "gram", "lang", "n").toArrow()
 
-    for r in top(counts.where("kind = 0 and n > 1"), MOST_WORDS) + top(counts.where("kind > 0 and n > 2"), MOST_GRAMS):
-        v = model["tables"].setdefault(r["kind"], {}).setdefault(r["gram"], np.zeros(len(langs), np.float32))
-        v[at[r["lang"]]] = r["n"]
-    for kind, t in model["tables"].items():
-        size = np.array([totals.get((lang, kind), 0) for lang in langs], np.float64)
-        for g, v in t.items():
-            t[g] = np.log((v + 0.1) / (size + 0.1 * (len(t) + 1))).astype(np.float32)
-    return model
+    found = pa.concat_tables([top(counts.where((F.col("kind") == 0) & (F.col("n") >= LEAST_WORD)), most_words), top(counts.where((F.col("kind") > 0) & (F.col("n") >= LEAST_GRAM)), most_grams)])
+    return build(langs, totals, list(zip(*[found[c].to_pylist() for c in ("kind", "gram", "lang", "n")], strict=True)))
+
+
+def build(langs: list[str], totals: dict[int, dict[str, int]], counts: list[tuple[int, str, str, int]]) -> dict:
+    """The model of counts (kind, gram, lang, n): for each kind the log frequency of what a
+    language has not, and for each gram what the languages that have it add to that."""
+    at = {lang: i for i, lang in enumerate(langs)}
+    tables = {}
+    for kind in sorted({c[0] for c in counts}):
+        rows: dict[str, list[tuple[int, int]]] = {}
+        for k, gram, lang, n in counts:
+            if k == kind:
+                rows.setdefault(gram, []).append((at[lang], n))
+        size = np.array([totals.get(kind, {}).get(lang, 0) for lang in langs], np.float64) + UNSEEN * (len(rows) + 1)
+        ends = np.cumsum([0, *map(len, rows.values())])
+        which = np.array([i for r in rows.values() for i, _ in r], np.int32)
+        adds = np.log(np.array([n for r in rows.values() for _, n in r], np.float64) + UNSEEN) - np.log(UNSEEN)
+        tables[kind] = ({g: i for i, g in enumerate(rows)}, (np.log(UNSEEN) - np.log(size)).astype(np.float32), ends, which, adds.astype(np.float32))
+    return {"langs": langs, "tables": tables}
 
 
 class Scorer(dict):
@@ -112,24 +140,35 @@ class Scorer(dict):
 
     def __init__(self, model: dict):
         self.tables, self.n = model["tables"], len(model["langs"])
+        self.most = max(1, min(CACHED, CACHED_FLOATS // self.n))
+        self.dense: dict[int, np.ndarray] = {}  # of few languages, what each gram adds, spelled out
+        if sum(len(t[0]) for t in self.tables.values()) * self.n <= CACHED_FLOATS:
+            for kind, (index, _, ends, which, adds) in self.tables.items():
+                self.dense[kind] = np.zeros((len(index), self.n), np.float32)
+                self.dense[kind][np.repeat(np.arange(len(index)), np.diff(ends)), which] = adds
         self.reset()
 
     def reset(self) -> None:
         self.clear()
-        self.matrix, self.words_in, self.used = np.zeros((1024, self.n), np.float32), np.zeros(1024, np.int64), 1
+        self.matrix, self.words_in, self.used = np.zeros((min(1024, self.most + 1), self.n), np.float32), np.zeros(min(1024, self.most + 1), np.int64), 1
 
     def vector(self, word: str) -> np.ndarray:
-        if (v := self.tables.get(0, {}).get(word)) is not None:
-            return v
-        for n in LENGTHS:
-            t = self.tables.get(n, {})
-            total, seen = np.zeros(self.n, np.float64), 0
-            for part in grams(word, n):
-                if known := [t[g] for g in part if g in t]:
-                    total += np.sum(known, axis=0)
-                    seen += len(known)
+        """Log frequencies of a word, or of its n-grams, by language."""
+        for n in (0, *LENGTHS):
+            if n not in self.tables:
+                continue
+            index, unseen, ends, which, adds = self.tables[n]
+            total, seen = 0.0, 0
+            for part in [[word]] if n == 0 else grams(word, n):
+                if at := [i for g in part if (i := index.get(g)) is not None]:
+                    seen += len(at)
+                    if n in self.dense:
+                        total = total + self.dense[n][at].sum(0)
+                    else:
+                        held = np.concatenate([np.arange(ends[i], ends[i + 1]) for i in at])
+                        total = total + np.bincount(which[held], adds[held], self.n)
             if seen:
-                return (total / seen).astype(np.float32)
+                return (total / seen + unseen).astype(np.float32)
         return np.zeros(self.n, np.float32)
 
     def __missing__(self, chunk: bytes) -> int:
@@ -149,20 +188,33 @@ class Scorer(dict):
 
     def score(self, text: bytes) -> tuple[int, float]:
         """(language index or -1, its probability)."""
-        if self.used > CACHED:
-            self.reset()
-        chunks = text.split()
-        rows = np.fromiter(map(self.__getitem__, chunks), np.int64, len(chunks))
-        n = int(self.words_in[rows].sum())
+        chunks, n, s = text.split(), 0, np.zeros(self.n)
+        step = max(1, self.most // 2)
+        for i in range(0, len(chunks), step):
+            if self.used > self.most // 2 + 1:
+                self.reset()
+            some = chunks[i : i + step]
+            rows = np.fromiter(map(self.__getitem__, some), np.int64, len(some))
+            n += int(self.words_in[rows].sum())
+            for j in range(0, len(rows), 65_536):
+                s += self.matrix[rows[j : j + 65_536]].sum(0, dtype=np.float64)
         if not n:
             return -1, 0.0
-        s = self.matrix[rows].sum(0, dtype=np.float64) * (min(n, FULL_EVIDENCE) / n)
+        s *= min(n, FULL_EVIDENCE) / n
         p = np.exp(s - s.max())
         best = int(s.argmax())
         return best, float(p[best] / p.sum())
 
 
-_scorers: dict[int, Scorer] = {}
+_scorers: list[tuple[dict, Scorer]] = []
+
+
+def scorer_of(model: dict) -> Scorer:
+    """The worker's scorer of this model; the model itself is held, so that its identity stays its own."""
+    claim("languages", _scorers.clear)
+    if not _scorers or _scorers[0][0] is not model:
+        _scorers[:] = [(model, Scorer(model))]
+    return _scorers[0][1]
 
 
 def identify(docs: DataFrame, model: dict | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -172,12 +224,7 @@ def identify(docs: DataFrame, model: dict | None, id_col: str = "doc_id", text_c
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        claim("languages", _scorers.clear)
-        key = id(shared.value)
-        if key not in _scorers:
-            _scorers.clear()
-            _scorers[key] = Scorer(shared.value)
-        scorer, langs = _scorers[key], [*shared.value["langs"], "und"]
+        scorer, langs = scorer_of(shared.value), [*shared.value["langs"], "und"]
         for b in batches(rows):
             got = [scorer.score(t) for t in texts(b.column(1))]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([langs[i] for i, _ in got], pa.string()), pa.array([p for _, p in got], pa.float64())], names=[id_col, "lang_pred", "score"])

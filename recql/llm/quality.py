@@ -10,7 +10,9 @@ the mean label of the nearest, weighted by similarity.
 
 Results for odd input: null and empty texts have vectors of their own (the bins of
 an empty text) and are scored like others; without any labelled row of a known text
-every score is 0.5; rows that repeat are scored each; null labels teach nothing.
+every score is 0.5; rows that repeat are scored each; null labels teach nothing; of
+several labels of an id the largest counts, of its several texts the one of the
+smallest SHA-256; labelled documents equally near share the votes that are left.
 """
 
 from __future__ import annotations
@@ -32,6 +34,8 @@ WIDTH = WORDS + SHAPES + BINS
 #: Labelled rows to learn from, at most; dimensions of the latent space; neighbours that vote.
 FIT_ROWS, DIMENSIONS, NEIGHBOURS = 4000, 64, 15
 SHARPNESS = 12.0
+#: Cosines this close are equal; neighbours that tie for the last votes share them.
+TIE = 1e-6
 CACHED = 500_000
 
 
@@ -113,9 +117,11 @@ def vote(model: dict, x: np.ndarray, neighbours: int = NEIGHBOURS) -> np.ndarray
     """Scores of latent vectors: exact cosines with all labelled ones, the nearest weigh in."""
     cos = _unit(x) @ model["known"].T
     k = min(neighbours, cos.shape[1])
-    near = np.argpartition(-cos, k - 1, axis=1)[:, :k]
-    weight = np.exp(SHARPNESS * (np.take_along_axis(cos, near, 1).astype(np.float64) - 1))
-    return np.clip((weight * model["label"][near]).sum(1) / weight.sum(1), 0.0, 1.0)
+    last = np.partition(cos, cos.shape[1] - k, axis=1)[:, cos.shape[1] - k, None]
+    nearer, tied = cos > last + TIE, np.abs(cos - last) <= TIE
+    share = np.maximum(k - nearer.sum(1, keepdims=True), 0) / tied.sum(1, keepdims=True)  # of the votes left, for each that ties
+    weight = np.exp(SHARPNESS * (cos.astype(np.float64) - 1)) * (nearer + tied * share)
+    return np.clip((weight @ model["label"]) / weight.sum(1), 0.0, 1.0)
 
 
 def project(model: dict, items: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
@@ -134,8 +140,9 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     if may_learn is not None:
         rows = rows.where(may_learn)
     picked = rows.select(F.col(id_col).cast("long").alias("_id"), F.col(label_col).cast("int").alias("_label")).groupBy("_id").agg(F.max("_label").alias("_label")).orderBy(F.xxhash64("_id"), "_id").limit(fit_rows)
-    with_text = narrow(docs, id_col, text_col).join(F.broadcast(materialise(picked, "labelled")), "_id").select("_id", "_text", "_label")
-    got = with_text.mapInArrow(_featurise, "_id long, idx array<int>, val array<float>, _label int").dropDuplicates(["_id"]).orderBy(F.xxhash64("_id"), "_id").limit(fit_rows).collect()
+    with_text = narrow(docs, id_col, text_col).join(F.broadcast(materialise(picked, "labelled")), "_id")
+    with_text = with_text.groupBy("_id", "_label").agg(F.min_by("_text", F.sha2("_text", 256)).alias("_text")).select("_id", "_text", "_label")  # one text an id
+    got = with_text.mapInArrow(_featurise, "_id long, idx array<int>, val array<float>, _label int").orderBy(F.xxhash64("_id"), "_id").collect()
     data = [(np.array(r["idx"]), np.array(r["val"], np.float32), r["_label"]) for r in got]
     return fit(data) if data else None
 

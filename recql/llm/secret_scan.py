@@ -3,8 +3,8 @@
 The patterns find assignments, access keys and long hex runs. Beyond them, a run of
 key characters is suspect if a tokenizer's vocabulary spends many tokens on it: text
 and names merge into long tokens, random strings do not. The test is made on the whole
-run, on its parts between separators, and on its stretches of short tokens, so that
-readable text joined to a secret does not hide it. Letters without a digit need a lower
+run (dots may stand inside it), on its parts between separators, and on its stretches of
+short tokens, so that readable text joined to a secret does not hide it. Letters without a digit need a lower
 ratio, which long compound words stay above. Digests of a usual length and well-formed
 identifiers are left alone, as is what a pattern found already.
 
@@ -16,6 +16,7 @@ Offsets are code points, ends exclusive.
 from __future__ import annotations
 
 import base64
+import bisect
 import hashlib
 import re
 from collections.abc import Iterator
@@ -39,9 +40,9 @@ LEAST_DENSE, RATIO, LETTERS = 20, 2.0, 1.9
 DROP = 8.0
 PART = re.compile(r"[A-Za-z0-9]+")
 LONG_CHUNK = re.compile(rf"\S{{{LEAST_DENSE},}}")
-RUN = re.compile(rf"[A-Za-z0-9+/_=-]{{{LEAST_DENSE},}}")
+RUN = re.compile(rf"[A-Za-z0-9+/_=-](?:[A-Za-z0-9+/_=.-]*[A-Za-z0-9+/_=-])?")
 #: Digests and identifiers that are no secrets: hex of usual digest lengths, UUIDs, object ids, plain numbers with separators.
-KNOWN = re.compile(r"[0-9a-fA-F]{24}|[0-9a-fA-F]{32}|[0-9a-fA-F]{40}|[0-9a-fA-F]{56}|[0-9a-fA-F]{64}|[0-9a-fA-F]{96}|[0-9a-fA-F]{128}|[0-9a-fA-F]{8}(?:-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}|[0-9+/_=-]+")
+KNOWN = re.compile(r"[0-9a-fA-F]{24}|[0-9a-fA-F]{32}|[0-9a-fA-F]{40}|[0-9a-fA-F]{56}|[0-9a-fA-F]{64}|[0-9a-fA-F]{96}|[0-9a-fA-F]{128}|[0-9a-fA-F]{8}(?:-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}|[0-9+/_=.-]+")
 INNER = re.compile(r"(?<![A-Za-z0-9])(?:[0-9a-fA-F]{8}(?:-[0-9a-fA-F]{4}){3}-[0-9a-fA-F]{12}|[0-9a-fA-F]{128}|[0-9a-fA-F]{96}|[0-9a-fA-F]{64}|[0-9a-fA-F]{56}|[0-9a-fA-F]{40}|[0-9a-fA-F]{32}|[0-9a-fA-F]{24})(?![A-Za-z0-9])")
 
 Span = tuple[str, int, int]
@@ -70,9 +71,9 @@ def pattern_spans(text: str) -> list[Span]:
 
 
 def _lengths(run: str, vocabulary: str) -> list[int]:
-    """Characters of each token. Long runs go in windows: the encoder's time grows faster than a word's length."""
+    """Characters of each token of the whole run."""
     e = encoding(vocabulary)
-    return [len(b) for i in range(0, len(run), 256) for b in e.decode_tokens_bytes(e.encode_ordinary(run[i : i + 256]))]
+    return list(map(len, e.decode_tokens_bytes(e.encode_ordinary(run))))
 
 
 def _is_dense(run: str, tokens: int, ratio: float) -> bool:
@@ -128,13 +129,28 @@ def _inside(run: str, vocabulary: str, ratio: float) -> list[tuple[int, int]]:
     return out
 
 
+def _free(taken: list[Span]):
+    """Whether a range meets none of the spans."""
+    starts, ends = [], []
+    for a, b in sorted((a, b) for _, a, b in taken):
+        if ends and a <= ends[-1]:
+            ends[-1] = max(b, ends[-1])
+        else:
+            starts.append(a), ends.append(b)
+
+    def free(a: int, b: int) -> bool:
+        i = bisect.bisect_right(ends, a)
+        return i == len(starts) or starts[i] >= b
+
+    return free
+
+
 def dense_spans(text: str, taken: list[Span], vocabulary: str = VOCABULARY, ratio: float = RATIO) -> list[Span]:
-    out = []
+    out, free = [], _free(taken)
     for chunk in LONG_CHUNK.finditer(text):
         for m in RUN.finditer(chunk[0]):
             run, at = m[0], chunk.start() + m.start()
-            free = lambda a, b: not any(s < b and a < e for _, s, e in taken)
-            if KNOWN.fullmatch(run):
+            if len(run) < LEAST_DENSE or KNOWN.fullmatch(run):
                 continue
             if free(at, at + len(run)) and _is_dense(run, len(_lengths(run, vocabulary)), ratio):
                 out.append(("dense", at, at + len(run)))

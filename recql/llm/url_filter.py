@@ -1,7 +1,8 @@
 """URL filter: host and path rules, carried over to aliases.
 
 A rule names a host, which stands for its subdomains too, and a path prefix; the
-longest rule that fits a url decides. Pages that redirect to each other or name a
+longest rule that fits a url decides; of rules equally long, the one that sorts last, and
+of one rule given both verdicts, allow. A rule without a slash is a host alone. Pages that redirect to each other or name a
 canonical address are one resource: connected components over those links carry a
 block to every alias without a rule of its own, unless some member of the class is
 explicitly allowed. Link ends that are no rows of the pages count as members.
@@ -49,13 +50,13 @@ def path_of(url: Column) -> Column:
 
 def split_rule(rule: str) -> tuple[str, str]:
     host, slash, path = rule.partition("/")
-    return host.lower(), slash + path
+    return host.translate(str.maketrans(string.ascii_uppercase, string.ascii_lowercase)), slash + path
 
 
 def inline_match(host: Column, path: Column, rules: list[tuple[str, str]]) -> Column:
     """Struct (rule, verdict) of the longest fitting rule, or null."""
     best = F.lit(None).cast("struct<rule:string,verdict:string>")
-    for verdict, rule in sorted(rules, key=lambda r: (len(r[1]), r[1])):  # longer ones last, so on top
+    for verdict, rule in sorted(rules, key=lambda r: (len(r[1]), r[1], r[0] == "allow")):  # longer ones last, so on top
         h, p = split_rule(rule)
         fits = ((host == h) | host.endswith("." + h)) & path.startswith(p)
         best = F.when(fits, F.struct(F.lit(rule).alias("rule"), F.lit(verdict).alias("verdict"))).otherwise(best)
@@ -65,11 +66,14 @@ def inline_match(host: Column, path: Column, rules: list[tuple[str, str]]) -> Co
 def joined_match(places: DataFrame, rules: DataFrame) -> DataFrame:
     """(host, path, _best) for distinct hosts and paths and any number of rules
     (verdict, rule): each host's suffixes meet the rules' hosts."""
-    r = rules.select(_lower(F.split("rule", "/", 2)[0]).alias("_suffix"), F.concat(F.lit("/"), F.split("rule", "/", 2)[1]).alias("_prefix"), "rule", "verdict")
+    slash = F.instr("rule", "/")
+    host = F.when(slash > 0, F.substring_index("rule", "/", 1)).otherwise(F.col("rule"))
+    prefix = F.when(slash > 0, F.expr("substring(rule, instr(rule, '/'))")).otherwise(F.lit(""))
+    r = rules.where("rule is not null and verdict is not null").select(_lower(host).alias("_suffix"), prefix.alias("_prefix"), "rule", "verdict")
     labels = F.split("host", r"\.")
     suffixes = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
     met = places.distinct().withColumn("_suffix", F.explode(suffixes)).join(r, "_suffix").where(F.col("path").startswith(F.col("_prefix")))
-    rank = F.struct(F.length("rule").alias("n"), "rule", "verdict")
+    rank = F.struct(F.length("rule").alias("n"), "rule", (F.col("verdict") == "allow").alias("allowed"), "verdict")
     return met.groupBy("host", "path").agg(F.max(rank).alias("_m")).select("host", "path", F.struct("_m.rule", "_m.verdict").alias("_best"))
 
 

@@ -140,3 +140,18 @@ def test_rules_fit_link_ends_that_are_no_pages(spark):
     for rules in (U.RULES, table):
         got = {r["page_id"]: (r["rule"], r["verdict"]) for r in U.judge_urls(df, rules, moved).collect()}
         assert got == {1: (None, "block"), 2: ("com/en/", "block"), 3: (None, "allow"), 4: (None, "block")}
+
+
+def test_rules_without_slash_and_with_two_verdicts(spark):
+    rows = [(1, "https://a.example.com/x"), (2, "https://b.org"), (3, "https://b.org/p/q"), (4, None), (5, "https://c.net/z"), (6, "//nothing")]
+    pages = spark.createDataFrame([(i, u, None, "extra", "h") for i, u in rows], "page_id long, url string, html string, rule string, host string")
+    rules = [("block", "example.com"), ("allow", "b.org/p"), ("block", "b.org/p"), ("block", "B.org"), ("block", "c.net/z"), ("allow", "c.net/z")]
+    want = [(1, "example.com", "block"), (2, "B.org", "block"), (3, "b.org/p", "allow"), (4, None, "allow"), (5, "c.net/z", "allow"), (6, None, "allow")]
+    for given in (rules, rules[::-1], spark.createDataFrame(rules, "verdict string, rule string")):
+        assert sorted((r["page_id"], r["rule"], r["verdict"]) for r in U.judge_urls(pages, given).collect()) == want
+
+
+def test_very_long_html(spark):
+    html = "<p>x</p>" * 200_000 + "<link rel='canonical' href='http://x.org/es/1'>"
+    pages = spark.createDataFrame([(1, "http://y.com/a", html), (2, "http://z.com/", html[:-60])], "page_id long, url string, html string")
+    assert {r["page_id"]: r["verdict"] for r in U.judge_urls(pages).collect()} == {1: "block", 2: "allow"}

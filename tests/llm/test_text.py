@@ -240,6 +240,43 @@ def test_secrets_without_digits_or_behind_readable_text():
         assert S.find_secrets(clean)[1] == []
 
 
+def test_dense_spans_against_brute_force(documents):
+    """Whole runs: every run under its ratio is found or met by a pattern; what is found is free, separate and dense."""
+    e, r = S.encoding(), random.Random(2)
+    some = "ABCDEFGHabcdefghijkmnpqrstuvwxyz0123456789+/_=-."
+    planted = [f"{t} x {''.join(r.choice(some) for _ in range(r.randint(15, 60)))} y" for t in documents.values()]
+    found = 0
+    for t in [*documents.values(), *planted]:
+        base, every = S.find_secrets(t or "")
+        dense = sorted((a, b) for k, a, b in every if k == "dense")
+        found += len(dense)
+        assert every[: len(base)] == base and all(b <= c for (_, b), (c, _) in zip(dense, dense[1:]))
+        for a, b in dense:
+            assert b - a >= 20 and not any(s < b and a < x for _, s, x in base)
+            assert any(ch.isalnum() for ch in t[a:b]) and len(set(t[a:b])) > 1
+        for m in re.finditer(r"[A-Za-z0-9+/_=-](?:[A-Za-z0-9+/_=.-]*[A-Za-z0-9+/_=-])?", t or ""):
+            run = m[0]
+            if len(run) < 20 or S.KNOWN.fullmatch(run) or any(s < m.end() and m.start() < x for _, s, x in base):
+                continue
+            tokens = len(e.encode_ordinary(run))
+            if len(run) < tokens * (2.0 if any(c.isdigit() for c in run) else 1.9):
+                assert m.span() in dense, run
+    assert found
+
+
+def test_dotted_runs_and_many_spans():
+    r = random.Random(4)
+    key = "".join(r.choice("ABCDEFGHJKMNPQRSTUVWXYZabcdefghjkmnpqrstuvwxyz23456789") for _ in range(15))
+    dotted = f"{key}.{key[::-1]}.{key[3:]}"
+    assert ("dense", 4, 4 + len(dotted)) in S.find_secrets(f"see {dotted}. Next")[1]
+    for clean in ("www.example.com/some/readable.page.html", "1.2.3.4.5.6.7.8.9.10.11.12", "." * 40, "and.then.nothing.more.was.said", "=" * 30):
+        assert S.find_secrets(clean)[1] == []
+    spans = S.find_secrets("token=abcdef1 " * 20_000)[0]
+    assert len(spans) == 20_000 and S.dense_spans("token=abcdef1 " * 20_000, spans) == []
+    free = S._free([("a", 5, 9), ("b", 8, 12), ("c", 20, 22)])
+    assert [free(a, b) for a, b in ((0, 5), (0, 6), (12, 20), (11, 13), (21, 30), (22, 30), (13, 14))] == [True, False, True, False, False, True, True]
+
+
 def test_secret_odd_rows(spark, odd_docs, empty_docs):
     assert S.scan_secrets(odd_docs).where("spans <> ''").count() == 0 and S.scan_secrets(odd_docs).count() == 8
     out = S.redact_secrets(odd_docs)
@@ -274,6 +311,69 @@ def test_language_of_whole_words(spark, make_docs):
     assert G.Scorer(model).score(b"das,haus") == G.Scorer(model).score(b"das haus")
 
 
+def test_any_number_of_languages(spark):
+    rows = [(k * 4 + i, f"word{k}x{'abcdefghij'[k % 10]} hello{k}", f"l{k:03d}") for k in range(230) for i in range(4)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string").withColumn("_id", F.lit(1)).withColumn("_text", F.lit("x"))
+    model = G.learn(docs)
+    assert len(model["langs"]) == 230
+    letters = spark.createDataFrame([(4 * k + i, "".join(chr(97 + int(d)) for d in f"{k:03d}") * 3, f"l{k:03d}") for k in range(230) for i in range(4)], "doc_id long, text string, lang string")
+    got = {r["doc_id"]: r["lang_pred"] for r in G.identify(letters, G.learn(letters)).collect()}
+    assert all(got[4 * k] == f"l{k:03d}" for k in range(230))
+    few = G.learn(letters, most_fit=460)  # two rows a language
+    assert len(few["langs"]) == 230 and G.learn(letters, fit_docs=1)["langs"] == few["langs"]
+
+
+def test_language_scores_recomputed(spark, documents, monkeypatch):
+    """Score of texts in plain Python, from counts of n-grams; sparse and dense tables alike."""
+    train = [(i, t, "ab"[i % 2]) for i, t in documents.items() if t][:60]
+    model = G.learn(spark.createDataFrame(train, "doc_id long, text string, lang string"))
+    seen = {}
+    for _, t, lang in train:
+        for w in (x for c in t.split(" ") for y in re.split(r"[\t-\r]", c) for x in re.findall(r"[^\W\d_]+", y.lower())):
+            for n, g in [(0, w), *[(1, x) for x in w], *[(n, f"\x02{w}\x03"[j : j + n]) for n in (2, 3, 4, 5) for j in range(len(w) + 3 - n)]]:
+                seen.setdefault(n, {}).setdefault(g, Counter())[lang] += 1
+    total = {n: Counter() for n in seen}
+    for n, t in seen.items():
+        for c in t.values():
+            total[n].update(c)
+    kept = {n: {g: Counter({k: v for k, v in c.items() if v >= (2 if n == 0 else 3)}) for g, c in t.items() if max(c.values()) >= (2 if n == 0 else 3)} for n, t in seen.items()}
+
+    def log(n, g, lang):
+        return math.log((kept[n][g][lang] + 0.1) / (total[n][lang] + 0.1 * (len(kept[n]) + 1)))
+
+    def plain(text):
+        words = re.findall(r"[^\W\d_]+", text.lower())
+        s = {"a": 0.0, "b": 0.0}
+        for w in words:
+            for n in (0, 5, 4, 3, 2, 1):
+                gs = [w] if n == 0 else list(w) if n == 1 else [f"\x02{w}\x03"[j : j + n] for j in range(len(w) + 3 - n)]
+                if known := [g for g in gs if g in kept[n]]:
+                    for lang in s:
+                        s[lang] += sum(log(n, g, lang) for g in known) / len(known)
+                    break
+        if not words:
+            return -1, 0.0
+        f = min(len(words), 60) / len(words)
+        best = "a" if s["a"] >= s["b"] else "b"
+        return "ab".index(best), 1 / (1 + math.exp(f * (s["b" if best == "a" else "a"] - s[best])))
+
+    texts = [t for t in documents.values() if t and t.isascii()][60:110] + ["zzzyx unheardof", "12 3", ""]
+    for floats in (G.CACHED_FLOATS, 8):
+        monkeypatch.setattr(G, "CACHED_FLOATS", floats)
+        scorer = G.Scorer(model)
+        for t in texts:
+            got, want = scorer.score(t.encode()), plain(t)
+            assert got[0] == want[0] and abs(got[1] - want[1]) < 1e-3, t[:80]
+
+
+def test_marks_alone_are_no_letters(spark, make_docs):
+    assert G.words("\u0301\u0302 \u093e".encode()) == [] and G.words("e\u0301".encode()) == ["e\u0301"]
+    model = G.learn(make_docs(["the house"] * 4))
+    assert G.identify(make_docs(["\u0301\u0302 !"]), model).first()["lang_pred"] == "und"
+    other = dict(model)
+    assert G.scorer_of(model) is G.scorer_of(model) and G.scorer_of(other) is not G.scorer_of(model)
+
+
 def test_quality_held_out(spark):
     labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
     rows = QUERIES["op10_quality_classifier"](spark, "/root/testdata/sf0.01").join(labels, "doc_id").where("held_out").collect()
@@ -293,6 +393,22 @@ def test_votes_are_exact_cosines():
         assert abs(got - (w * m["label"][near]).sum() / w.sum()) < 1e-9
 
 
+def test_votes_shared_by_ties():
+    known = np.array([[1.0, 0.0]] * 3 + [[0.0, 1.0]] * 4)
+    m = {"known": known, "label": np.array([1.0, 1.0, 0.0, 1.0, 0.0, 0.0, 0.0])}
+    x = np.array([[1.0, 0.0]])
+    assert abs(Q.vote(m, x, 2)[0] - 2 / 3) < 1e-9
+    far = np.exp(-Q.SHARPNESS)  # weight of a right angle; of five votes, two are shared by four
+    assert abs(Q.vote(m, x, 5)[0] - (2 + 2 / 4 * far) / (3 + 2 * far)) < 1e-9
+
+
+def test_quality_learns_one_text_an_id(spark):
+    docs = spark.createDataFrame([(1, "good text"), (1, "another one"), (2, "bad"), (2, "bad")], "doc_id long, text string")
+    labels = spark.createDataFrame([(1, 1), (2, 0), (2, 1)], "doc_id long, quality int")
+    model = Q.learn(docs, labels)
+    assert len(model["label"]) == 2 and Q.learn(docs.repartition(3), labels)["label"].tolist() == model["label"].tolist()
+
+
 def test_quality_odd_rows(spark, odd_docs, empty_docs):
     labels = spark.createDataFrame([(3, 1, 0), (5, 0, 0), (None, 1, 0), (7, None, 0)], "doc_id long, quality int, toxic int")
     model = Q.learn(odd_docs, labels)
