@@ -336,7 +336,7 @@ def test_language_scores_recomputed(spark, documents, monkeypatch):
     for n, t in seen.items():
         for c in t.values():
             total[n].update(c)
-    kept = {n: {g: Counter({k: v for k, v in c.items() if v >= (2 if n == 0 else 3)}) for g, c in t.items() if max(c.values()) >= (2 if n == 0 else 3)} for n, t in seen.items()}
+    kept = {n: {g: c for g, c in t.items() if max(c.values()) >= (2 if n == 0 else 3)} for n, t in seen.items()}
 
     def log(n, g, lang):
         return math.log((kept[n][g][lang] + 0.1) / (total[n][lang] + 0.1 * (len(kept[n]) + 1)))
@@ -422,28 +422,129 @@ def tokens(t):
     return [*re.findall(rb"[^\x20\x09-\x0D]+", (t or "").encode().lower()), b"\n"]
 
 
+def scored(monkeypatch, docs, may_learn, **more):
+    """Rows of `score_texts`, and word -> (class, count), the model and what moved, caught on the way."""
+    tables, caught, whole, parts, score = {}, {}, L.materialise, L._class_texts, L._score
+    monkeypatch.setattr(L, "materialise", lambda df, name: tables.setdefault(name, whole(df, name)))
+    monkeypatch.setattr(L, "_class_texts", lambda shared, *a: caught.update(shared.value) or parts(shared, *a))
+    monkeypatch.setattr(L, "_score", lambda model: caught.update(model=model) or score(model))
+    code = L._code
+    monkeypatch.setattr(L, "_code", lambda shared: caught.update(head=shared.value.to_pylist()) or code(shared))
+    rows = L.score_texts(docs, may_learn, **more).collect()
+    words = {w: (int(caught["class"][i]), int(caught["count"][i])) for i, w in enumerate(caught["head"], 1)}
+    words |= {bytes(r["w"]): (r["class"], r["c"]) for r in tables["tail-classes"].collect()}
+    words[L.END] = int(caught["class"][0]), int(caught["count"][0])
+    return rows, words, caught
+
+
 @pytest.mark.parametrize("head", [1 << 19, 40])
-def test_language_model_base_and_gain(spark, documents, head):
+def test_language_model_recomputed(spark, documents, head, monkeypatch):
     docs = spark.read.parquet(f"{DATA}/documents.parquet")
-    rows = L.score_texts(docs, F.crc32(F.col("doc_id").cast("string").cast("binary")) % 7 != 2, head_size=head).collect()
-    counts = Counter(x for d, t in documents.items() if zlib.crc32(str(d).encode()) % 7 != 2 for x in tokens(t))
-    n, v = sum(counts.values()), len(counts)
+    learn = {d: zlib.crc32(str(d).encode()) % 7 != 2 for d in documents}
+    rows, words, caught = scored(monkeypatch, docs, F.crc32(F.col("doc_id").cast("string").cast("binary")) % 7 != 2, head_size=head, core_size=min(head, 200))
+    as_bytes = lambda t: [*re.findall(rb"[^\x20\x09-\x0D]+", (t or "").encode().lower()), L.END]
+    counts = Counter(x for d, t in documents.items() if learn[d] for x in as_bytes(t))
+    n, v, model = sum(counts.values()), len(counts), caught["model"]
+    assert {w: c for w, (_, c) in words.items()} == counts
+    moves, classes = Counter(), model["move"].shape[0]
+    for d, t in documents.items():
+        if learn[d]:
+            line = [words[x][0] for x in [L.END, *as_bytes(t)]]
+            moves.update(zip(line, line[1:]))
+    table = np.zeros((classes, classes))
+    for (a, b), k in moves.items():
+        table[a, b] = k
+    size = np.zeros(classes)
+    for c, k in words.values():
+        size[c] += k
+    assert np.allclose(model["move"], L.transitions(table, size))
+    kinds = Counter([c for c, _ in words.values()] + [caught["unseen"]])
     for r in rows:
-        t = tokens(documents[r["doc_id"]])
+        t = as_bytes(documents[r["doc_id"]])
         assert (r["n_tokens"], r["n_known"], r["train_tokens"]) == (len(t), sum(counts[x] > 0 for x in t), n)
         assert abs(r["base_score"] - sum(math.log10((counts[x] + 1) / (n + v + 1)) for x in t)) < 1e-6
-    held = [r for r in rows if zlib.crc32(str(r["doc_id"]).encode()) % 7 == 2]
+        before, total = words[L.END][0], 0.0
+        for x in t:
+            c, k = words.get(x, (caught["unseen"], 0))
+            by_class = model["move"][before, c] * (k + L.ADD) / (size[c] + L.ADD * kinds[c])
+            total += math.log10(L.MIX * by_class + (1 - L.MIX) * (k + L.ADD) / (n + L.ADD * (v + 1)))
+            before = c
+        assert abs(r["score"] - total) < 1e-6 * max(1, abs(total))
+    held = [r for r in rows if not learn[r["doc_id"]]]
     assert sum(r["score"] for r in held) > sum(r["base_score"] for r in held)
 
 
-def test_every_frequent_word_is_a_type(spark, monkeypatch):
-    """More words seen LEAST times than the former fixed cap of types (1 << 19)."""
-    n = (1 << 19) + 1000
-    words = spark.range(n, numPartitions=8).select(F.col("id").alias("doc_id"), F.concat_ws(" ", F.array_repeat(F.concat(F.lit("w"), F.col("id").cast("string")), L.LEAST)).alias("text"))
-    seen, code = [], L._code
-    monkeypatch.setattr(L, "_code", lambda shared: seen.append(len(shared.value)) or code(shared))
-    L.score_texts(words, F.lit(True))
-    assert seen == [n]
+def test_probabilities_sum_to_one(spark, make_docs, prose, monkeypatch):
+    docs = make_docs([prose(i, 60) for i in range(12)])
+    _, words, caught = scored(monkeypatch, docs, F.col("doc_id") < 9, head_size=30, core_size=12, classes=5)
+    every = [*words.values(), (caught["unseen"], 0)]
+    cls, count = (np.array(x) for x in zip(*every, strict=True))
+    assert len(every) > 60 and set(cls.tolist()) == set(range(5))
+    for before in range(5):
+        assert abs(L.word_given(np.full(len(every), before), cls, count, caught["model"]).sum() - 1) < 1e-9
+
+
+def test_head_is_bounded_and_loses_no_word(spark, monkeypatch):
+    """Far more words than the broadcast holds: each still has a class and its count."""
+    words = spark.range(3000, numPartitions=4).select(F.col("id").alias("doc_id"), F.concat_ws(" ", F.concat(F.lit("w"), F.col("id").cast("string")), F.lit("and"), F.concat(F.lit("v"), (F.col("id") % 7).cast("string"))).alias("text"))
+    rows, found, caught = scored(monkeypatch, words, F.lit(True), head_size=9, core_size=5, classes=4)
+    assert len(caught["head"]) == 9 and len(found) == 3009 and all(r["n_known"] == r["n_tokens"] == 4 for r in rows)
+    assert len({found[f"w{i}".encode()][0] for i in range(10, 3000)}) == 1  # they all stand between an end and the same word
+
+
+def test_exchange_never_lowers_the_likelihood():
+    """Each move is the one that brute force over all classes finds."""
+    for seed in range(8):
+        rng = np.random.default_rng(seed)
+        n, classes = 24, 4
+        counts = rng.poisson(rng.gamma(0.4, 2.0, (n, n))).astype(float)
+        of = rng.integers(0, classes, n)
+
+        def fit(of, counts=counts, classes=classes):
+            m = np.eye(classes)[of]
+            return L.likelihood(m.T @ counts @ m)
+
+        for w in range(n):
+            m = np.eye(classes)[of]
+            after, before, k = counts[w] @ m, counts[:, w] @ m, of[w]
+            after[k] -= counts[w, w]
+            before[k] -= counts[w, w]
+            best = L.best_class(m.T @ counts @ m, after, before, counts[w, w], k)
+            every = [fit(np.where(np.arange(n) == w, c, of)) for c in range(classes)]
+            assert every[best] >= max(every) - 1e-6
+            of[w] = best
+        last = fit(np.arange(n) % classes)
+        for sweeps in range(1, 5):
+            now = fit(L.exchange(counts, classes, sweeps))
+            assert now >= last - 1e-9
+            last = now
+
+
+def test_entering_many_equals_one_by_one():
+    rng = np.random.default_rng(2)
+    classes, items = 6, 40
+    table = rng.poisson(5.0, (classes, classes)).astype(float)
+    company = rng.poisson(0.4, (items, 2 * classes + 1)).astype(float)
+    item, feature = np.nonzero(company)
+    got = L.entering(table, item, feature, company[item, feature], items)
+    for i in range(items):
+        gain = L.gains(table, company[i, classes:-1], company[i, :classes], company[i, -1])
+        assert gain[got[i]] >= gain.max() - 1e-9
+
+
+def test_company_summed_by_key(spark):
+    packed = lambda f: np.array(f, L._COMPANY).tobytes()
+    rows = [(b"a", [(1, 2), (3, 1)]), (b"b", [(0, 5)]), (b"a", [(1, 1)]), (b"c", []), (b"b", [(12, 1)])]
+    df = spark.createDataFrame([(k, packed(f)) for k, f in rows], "key binary, packed binary").repartition(2, "key").sortWithinPartitions("key")
+
+    def run(batches):
+        import pyarrow as pa
+
+        for keys, item, feature, n in L._by_key(iter(batches)):
+            yield pa.RecordBatch.from_arrays([pa.array([k for k in keys], pa.binary()), pa.array([str(sorted((int(f), int(c)) for i, f, c in zip(item, feature, n) if keys[i] == k)) for k in keys])], names=["key", "s"])
+
+    got = {bytes(r["key"]): r["s"] for r in df.mapInArrow(run, "key binary, s string").collect()}
+    assert got == {b"a": "[(1, 3), (3, 1)]", b"b": "[(0, 5), (12, 1)]", b"c": "[]"}
 
 
 def test_exchange_finds_planted_classes():
@@ -456,23 +557,16 @@ def test_exchange_finds_planted_classes():
 
 def test_all_bigrams_take_part_in_classes(spark):
     """Types that never stand beside the core but for the texts' ends: which of them follow which decides their classes."""
-    rng, core = np.random.default_rng(5), 1 + L.SHAPES
+    rng, core = np.random.default_rng(5), 20
     kind = lambda i: core + int(rng.integers(30)) * 2 + i % 2  # noqa: E731 - even and odd types take turns
     edge = core + 60  # beside the ends only
     trained = spark.createDataFrame([([edge, *map(kind, range(60)), edge],) for _ in range(60)], "types array<int>")
-    of, moves = L.cluster(trained, core + 61, core, 4)
+    of, moves = L.cluster(trained, core + 61, core, 4, 6)
     assert moves.sum() == 60 * 63  # every bigram, and none twice
     even, odd = Counter(of[core : core + 60 : 2].tolist()), Counter(of[core + 1 : core + 60 : 2].tolist())
     assert not set(even) & set(odd)
 
 
-def test_probabilities_sum_to_one(spark, make_docs):
-    """Over all words that a one-word text can hold, and one stand-in for each unknown shape."""
-    docs = make_docs(["a b a b c", "b a b a d"] * 3 + [f"{w}" for w in ("a", "b", "c", "d")] + [""])
-    out = L.score_texts(docs, F.col("doc_id") < 6, core_size=1 + L.SHAPES + 2).collect()
-    assert all(r["score"] < 0 for r in out) and {r["n_known"] for r in out if r["doc_id"] >= 6} == {2, 1}
-
-
 def test_language_model_odd_rows(spark, odd_docs, empty_docs):
     rows = L.score_texts(odd_docs, F.col("doc_id") > 2).collect()
     assert len(rows) == 8 and all(math.isfinite(r["score"]) for r in rows) and next(r for r in rows if r["doc_id"] == 1)["n_tokens"] == 1
