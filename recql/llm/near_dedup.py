@@ -179,6 +179,7 @@ def _node_texts(docs: DataFrame, sk: DataFrame, nodes: DataFrame, id_col: str, t
         same = [rows["_id"].eqNullSafe(again["_id"]), rows["_key"] == again["_key"]]
         one = rows.join(again, same, "left_semi").groupBy("_id", "_key").agg(F.first("_text").alias("_text"))
         rows = rows.join(again, same, "left_anti").unionByName(one.select("_id", "_text", "_key"))
+    nodes = nodes.hint("merge")  # one way at every size: a broadcast would fit small inputs only
     return rows.join(nodes, [rows["_id"].eqNullSafe(nodes["low"]["id"]), rows["_key"] == nodes["low"]["sha"]]).select("node", "_text")
 
 
@@ -218,7 +219,9 @@ def _classed(docs: DataFrame, id_col: str, text_col: str, percent: int, width: i
     keys = materialise(keys.join(shared, "key").select("node", "size", "key", "_m"), "bands")
     could = 100 * F.least("a_size", "b_size") >= percent * F.greatest("a_size", "b_size")
     pairs = materialise(_chain(keys).where(could).select("a", "b").distinct(), "pairs")
-    texts_of = _node_texts(docs, sk, nodes.select("node", "low"), id_col, text_col)
+    # Only sets that share a bucket with another are compared; their texts move once.
+    met = nodes.select("node", "low").join(keys.select("node").distinct(), "node", "left_semi")
+    texts_of = materialise(_node_texts(docs, sk, materialise(met, "met"), id_col, text_col), "texts")
     side = lambda name: texts_of.select(F.col("node").alias(name), F.col("_text").alias(f"_t{name}"))
     with_texts = pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "_ta", "_tb")
     links = materialise(with_texts.mapInArrow(_confirm(width, percent), "a long, b long").distinct(), "links")
