@@ -266,7 +266,7 @@ _SEND = f"WITH c AS (SELECT map_rank, dest_rank, count(*) AS n FROM ({_RANKED})
 def _prepared(s: SparkSession, d: str, two_pass: bool = False) -> X.Prepared:
     df, keys = _derived(s, d)
     origin = C.radix_rank(F.col("k"), P)
-    return X.prepare_two_pass(df, keys, P, origin, within=["k", "a", "b"]) if two_pass else X.prepare_sorted(df, keys, P, origin)
+    return X.prepare_two_pass(df, keys, P, origin) if two_pass else X.prepare_sorted(df, keys, P, origin)
 
 
 query(f"SELECT rank, count(*) AS n FROM (SELECT {_rank_sql('l_orderkey')} AS rank FROM lineitem) GROUP BY rank", "radix_rank_counts")(lambda s, d: read_table(s, d, "lineitem", ["l_orderkey"]).groupBy(C.radix_rank(F.col("l_orderkey"), P).alias("rank")).agg(F.count("*").alias("n")))

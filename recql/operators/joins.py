@@ -37,6 +37,41 @@ class StaticIndex:
             self.df.unpersist()
 
 
+class SkewedIndex:
+    """A `StaticIndex` whose heavy keys are dealt over sub-buckets: their rows lie apart,
+    spread evenly, and probes with such a key are repeated for each of its sub-buckets
+    and sent there. All other probes stay local. Without a heavy key it is the index itself."""
+
+    #: More heavy keys than this are not told apart one by one; they are then as good as evenly spread.
+    MOST_HEAVY = 2000
+
+    def __init__(self, index: StaticIndex, heavy_rows: int):
+        self.index, self.keys, self.reuse = index, index.keys, index.reuse
+        key = [F.col(k) for k in self.keys]
+        counts = index.df.groupBy(*key).agg(F.count("*").alias("_n")).where(F.col("_n") >= heavy_rows)
+        found = counts.orderBy(F.desc("_n"), *self.keys).limit(self.MOST_HEAVY).select(*key, F.ceil(F.col("_n") * 2 / heavy_rows).cast("int").alias("_subs"))
+        rows = found.collect()
+        self.heavy = index.df.sparkSession.createDataFrame(rows, found.schema) if rows else None
+        if self.heavy is not None:
+            dealt = index.df.join(F.broadcast(self.heavy), self.keys).withColumn("_salt", F.pmod(F.xxhash64(*index.df.columns), F.col("_subs")).cast("int")).drop("_subs")
+            self.light = index.df.join(F.broadcast(self.heavy), self.keys, "left_anti").persist(StorageLevel.MEMORY_AND_DISK)
+            self.dealt = dealt.repartition(index.partitions, *self.keys, "_salt").persist(StorageLevel.MEMORY_AND_DISK)
+
+    def probe(self, delta: DataFrame, on: list[str], side: str = "static") -> DataFrame:
+        if self.heavy is None or side != "static":
+            return self.index.probe(delta, on, side)
+        heavy = F.broadcast(self.heavy)
+        light = delta.join(heavy, on, "left_anti").join(self.light.hint("shuffle_hash"), on)
+        repeated = delta.join(heavy, on).withColumn("_salt", F.explode(F.sequence(F.lit(0), F.col("_subs") - 1))).drop("_subs")
+        spread = repeated.repartition(self.index.partitions, *on, "_salt").join(self.dealt.hint("shuffle_hash"), [*on, "_salt"]).drop("_salt")
+        return light.unionByName(spread.select(light.columns))
+
+    def release(self) -> None:
+        self.index.release()
+        if self.heavy is not None:
+            self.light.unpersist(), self.dealt.unpersist()
+
+
 def hash_join(left: DataFrame, right: DataFrame, on: list[str], build: str = "right") -> DataFrame:
     """Equi-join by hash tables of the named side."""
     return left.join(right.hint("shuffle_hash"), on) if build == "right" else left.hint("shuffle_hash").join(right, on)

@@ -5,16 +5,22 @@ that the delta is probed by. A round joins deltas with static sides, which are p
 and cached once, drops repetitions inside each task, sends the derived tuples through
 one exchange, drops the others' repetitions and what is known, and checkpoints what
 is left as the next delta. Under the settings of `session.LOOP` nothing else is
-shuffled. Full grows by union and is compacted every few rounds.
+shuffled. Full is a list of placed parts, one a round. Parts of like size are merged a
+few at a time, so a tuple is rewritten a logarithmic number of times, not every few rounds.
 
-Predicates with a recursive min or max keep one value a key: candidates are aggregated
-(map side first), compared with full, and only improved values go on.
+Predicates with a recursive min or max keep improvements in parts likewise: candidates
+are aggregated (map side first), compared with each part, and only improved values go
+on; a key's value is the best of all parts.
+
+Keys of a static side with very many rows are dealt over several tasks (`SkewedIndex`).
+A restart reads parts too: a round writes its delta and what it merged, nothing else.
 """
 
 from __future__ import annotations
 
 import json
 import time
+import uuid
 from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 
@@ -26,9 +32,9 @@ from ..lang.ast import Atom, Program, Rule
 from ..lang.parser import parse
 from ..operators.dedup import counted_dedup, dedup_local, dedup_placed, difference
 from ..operators.exchange import ExchangeOptions, exchange
-from ..operators.joins import BudgetError, StaticIndex
+from ..operators.joins import BudgetError, SkewedIndex, StaticIndex
 from ..metrics import PhaseTimer
-from ..session import LOOP, cut, cut_and_count, drop_cut, settings
+from ..session import LOOP, cut, cut_and_count, cut_lazily, drop_cut, settings
 from . import planner
 from .planner import Version, atom_frame
 
@@ -43,7 +49,10 @@ class Options:
     each round) or broadcast. diff: hash, sort or tagged. place: key or uniform.
     local_dedup: True, False, or "auto": on, but off for some rounds when it removed little.
     phases: force and time each phase of a round.
-    broadcast_delta: deltas up to this many rows are sent to all tasks instead."""
+    broadcast_delta: deltas up to this many rows are sent to all tasks instead.
+    prep, transport: as in `ExchangeOptions`; the session's settings where None.
+    compact_every: parts of like size that are merged into one.
+    heavy_rows: rows from which a key of a static side is dealt over tasks; None: never."""
 
     partitions: int | None = None
     strategy: str = "semi_naive"
@@ -51,11 +60,13 @@ class Options:
     diff: str = "hash"
     place: str = "key"
     local_dedup: bool | str = "auto"
-    transport: str = "direct"
+    prep: str | None = None
+    transport: str | None = None
     broadcast_delta: int = 0
     max_rounds: int = 1000
     row_budget: int | None = None
     compact_every: int = 4
+    heavy_rows: int | None = 200_000
     keep_sorted: bool = False
     distinct_early: bool = False
     detail: bool = False
@@ -73,6 +84,7 @@ class FixpointResult:
     seconds: float
     status: str = "ok"
     indexes: list[StaticIndex] = field(default_factory=list, repr=False)
+    written: dict[str, int] = field(default_factory=dict, repr=False)
     phases: PhaseTimer = field(default_factory=PhaseTimer, repr=False)
 
     def __getitem__(self, pred: str) -> DataFrame:
@@ -93,15 +105,25 @@ class FixpointResult:
             i.release()
 
 
-class RelationState:
-    """Set relation: disjoint checkpointed parts, and the last of them as delta."""
+@dataclass
+class Part:
+    """A checkpointed piece of a relation; `name` says where a restart finds it, once it is saved."""
+
+    df: DataFrame
+    rows: int
+    name: str = field(default_factory=lambda: uuid.uuid4().hex)
+
+
+class Parts:
+    """Placed parts that grow by one a round, the last of them being the delta. `written`
+    counts the rows that went into parts, merged ones among them."""
 
     def __init__(self, keys: list[str], options: Options):
         self.keys, self.options = keys, options
-        self.parts: list[DataFrame] = []
-        self.before: list[DataFrame] = []
+        self.parts: list[Part] = []
         self.delta: DataFrame | None = None
-        self.rows = self.delta_rows = 0
+        self.rows = self.delta_rows = self.written = 0
+        self.has_delta = False  # whether the last part is the last round's delta
         self.stale: list[DataFrame] = []
 
     @staticmethod
@@ -111,12 +133,55 @@ class RelationState:
             out = out.unionByName(p)
         return out
 
+    def _one(self, parts: list[DataFrame]) -> DataFrame:
+        """What several parts hold together."""
+        raise NotImplementedError
+
+    def _grow(self, delta: DataFrame, rows: int) -> None:
+        self.delta, self.delta_rows = delta, rows
+        self.has_delta = bool(rows or not self.parts)
+        if self.has_delta:
+            self.parts.append(Part(delta, rows))
+            self.written += rows
+        self._compact()
+
+    def settle(self) -> None:
+        """A round without candidates: the last delta is a part like others."""
+        self.delta_rows, self.has_delta = 0, False
+
+    def before(self) -> list[Part]:
+        return self.parts[:-1] if self.has_delta else list(self.parts)
+
+    def _compact(self) -> None:
+        """Merge the newest parts before the delta while the oldest of them is not much larger than the rest."""
+        k = max(2, self.options.compact_every)
+        old = self.before()
+        newest = self.parts[len(old) :]
+        while len(old) >= k and old[-k].rows <= k * sum(p.rows for p in old[1 - k :]):
+            df, rows = cut_and_count(self._one([p.df for p in old[-k:]]))
+            self.stale += [p.df for p in old[-k:]]
+            self.written += rows
+            old = [*old[:-k], Part(df, rows)]
+        self.parts = old + newest
+
+
+class RelationState(Parts):
+    """Set relation of disjoint parts."""
+
+    def _one(self, parts: list[DataFrame]) -> DataFrame:
+        # Placed tuples stay where they are; only Spark's knowledge of it is lost in a union.
+        out = self._union(parts).repartition(self.placed_on, *self.keys) if self.placed_on else self._union(parts)
+        return out.sortWithinPartitions(*out.columns) if self.options.keep_sorted else out
+
+    placed_on: int | None = None
+
     def full(self) -> DataFrame:
-        return self._union(self.parts)
+        return self._union([p.df for p in self.parts])
 
     def full_before(self) -> DataFrame:
         """Full without the delta."""
-        return self._union(self.before) if self.before else self.parts[0].limit(0)
+        old = self.before()
+        return self._union([p.df for p in old]) if old else self.parts[0].df.limit(0)
 
     def lacking(self, fresh: DataFrame) -> DataFrame:
         """What full lacks. Part by part: each keeps its placement, of a union Spark would
@@ -124,7 +189,7 @@ class RelationState:
         if self.options.diff == "tagged":
             return difference(fresh, self.full(), "tagged") if self.parts else fresh
         for part in self.parts:
-            fresh = difference(fresh, part, self.options.diff)
+            fresh = difference(fresh, part.df, self.options.diff)
         return fresh
 
     def absorb(self, placed: DataFrame) -> int:
@@ -132,56 +197,52 @@ class RelationState:
         fresh = self.lacking(dedup_placed(placed))
         if self.options.keep_sorted:
             fresh = fresh.sortWithinPartitions(*fresh.columns)
-        self.delta, self.delta_rows = cut_and_count(fresh)
-        self.before = list(self.parts)
-        if self.delta_rows or not self.parts:
-            self.parts.append(self.delta)
-            self.rows += self.delta_rows
-        if len(self.before) >= self.options.compact_every:
-            whole, merged = cut(self._union(self.before)), self.before
-            self.stale += merged
-            self.before, self.parts = [whole], [whole, *([self.delta] if self.delta_rows else [])]
-        return self.delta_rows
-
-
-class AggState:
+        delta, n = cut_and_count(fresh)
+        self.rows += n
+        self._grow(delta, n)
+        return n
+
+
+class AggState(Parts):
     """One value a key, which only improves."""
 
     def __init__(self, keys: list[str], value: str, fn: str, options: Options):
-        self.keys, self.value, self.fn, self.options = keys, value, fn, options
-        self.whole: DataFrame | None = None
-        self.delta: DataFrame | None = None
-        self.rows = self.delta_rows = 0
-        self.stale: list[DataFrame] = []
+        super().__init__(keys, options)
+        self.value, self.fn = value, F.min if fn == "min" else F.max
+        self.better = (lambda new, old: new < old) if fn == "min" else (lambda new, old: new > old)
+
+    def _one(self, parts: list[DataFrame]) -> DataFrame:
+        return self._union(parts).groupBy(*self.keys).agg(self.fn(self.value).alias(self.value))
 
     def full(self) -> DataFrame:
-        assert self.whole is not None
-        return self.whole
+        """The best value of each key, merged into one part if need be."""
+        if len(self.parts) > 1:
+            df, rows = cut_and_count(self._one([p.df for p in self.parts]))
+            self.stale += [p.df for p in self.parts if p.df is not self.delta]
+            self.written += rows
+            self.parts, self.has_delta = [Part(df, rows)], False
+        return self.parts[0].df
 
     full_before = full
 
     def absorb(self, candidates: DataFrame) -> int:
-        best = candidates.groupBy(*self.keys).agg((F.min if self.fn == "min" else F.max)(self.value).alias(self.value))
-        if self.whole is None:
-            self.delta, self.delta_rows = cut_and_count(best)
-            self.whole, self.rows = self.delta, self.delta_rows
-            return self.delta_rows
-        old = self.whole.select(*self.keys, F.col(self.value).alias("_old"))
-        better = F.col(self.value) < F.col("_old") if self.fn == "min" else F.col(self.value) > F.col("_old")
-        improved = best.join(old.hint("shuffle_hash"), self.keys, "left").where(F.col("_old").isNull() | better)
-        last = self.delta
-        self.delta, self.delta_rows = cut_and_count(improved.select(*self.keys, self.value))
-        if self.delta_rows:
-            order = [*self.keys, self.value]
-            kept = self.whole.select(order).join(self.delta.hint("shuffle_hash"), self.keys, "left_anti")
-            self.stale += [self.whole, *([last] if last is not self.whole else [])]
-            self.whole, self.rows = cut_and_count(kept.unionByName(self.delta.select(order)))
-        return self.delta_rows
+        best = candidates.groupBy(*self.keys).agg(self.fn(self.value).alias(self.value)).withColumn("_known", F.lit(False))
+        for part in self.parts:
+            old = part.df.select(*self.keys, F.col(self.value).alias("_old"))
+            joined = best.join(old.hint("shuffle_hash"), self.keys, "left")
+            best = joined.where(F.col("_old").isNull() | self.better(F.col(self.value), F.col("_old"))).withColumn("_known", F.col("_known") | F.col("_old").isNotNull()).drop("_old")
+        flagged = cut_lazily(best.select(*self.keys, self.value, "_known"))
+        n, fresh = flagged.agg(F.count("*"), F.count(F.when(~F.col("_known"), 1))).first()
+        self.rows += fresh
+        self._grow(flagged.drop("_known"), n)
+        return n
 
 
 State = RelationState | AggState
 #: Local dedup pauses for PAUSE rounds when more than the share USEFUL of the tuples was left.
 USEFUL, PAUSE = 0.8, 8
+#: Tuples a task from which a delta is worth a local dedup of what is derived from it.
+SMALL = 20_000
 
 
 class _Loop:
@@ -189,21 +250,25 @@ class _Loop:
 
     def __init__(self, spark: SparkSession, stratum: Stratum, known: dict[str, DataFrame], arity: dict[str, int], types: dict[str, list[str]], facts: dict[str, DataFrame], options: Options):
         self.spark, self.stratum, self.known, self.types, self.facts, self.o = spark, stratum, known, types, facts, options
-        self.x = ExchangeOptions.of(spark, ExchangeOptions(transport=options.transport, partitions=options.partitions))
+        self.x = ExchangeOptions.of(spark, ExchangeOptions(options.prep, options.transport, options.partitions))
         self.group = set(stratum.preds)
         self.base = [Version(r, None, planner.join_order(r, None)) for r in stratum.rules if not any(a.pred in self.group for a in r.positive())]
         self.steps = [v for r in stratum.rules for v in planner.differentiate(r, self.group)]
         self.placed = planner.placement(self.steps, arity, stratum.preds)
         self.indexes: dict[tuple, StaticIndex] = {}
         self.timer = PhaseTimer()
+        self.saved: set[str] = set()
+        self.saved_rows = 0
         self.skip_dedup: dict[str, int] = {}
+        self.last_rows = 0  # of all deltas of the round before
         self.states: dict[str, State] = {}
         for p in stratum.preds:
             agg = next((g for r in stratum.rules if r.head.pred == p and (g := r.aggregate())), None)
             if agg:
                 self.states[p] = AggState([f"c{i}" for i in range(arity[p]) if i != agg[0]], f"c{agg[0]}", agg[1].fn, options)
             else:
-                self.states[p] = RelationState([f"c{i}" for i in self.placed[p]], options)
+                self.states[p] = state = RelationState([f"c{i}" for i in self.placed[p]], options)
+                state.placed_on = None if options.place == "uniform" else self.x.partitions
 
     def _frame(self, version: Version, position: int, atom: Atom) -> DataFrame:
         if atom.pred not in self.group:
@@ -223,7 +288,8 @@ class _Loop:
         at = {i for i, a in enumerate(atom.args) if f"v_{getattr(a, 'name', '')}" in on}
         if not {int(k[1:]) for k in s.keys} <= at:  # placed by other columns: one exchange of the whole instead of one a part
             return [self._frame(version, position, atom)]
-        parts = s.parts if self.o.strategy == "naive" or version.delta_at is None or position < version.delta_at else s.before or [s.parts[0].limit(0)]
+        whole = self.o.strategy == "naive" or version.delta_at is None or position < version.delta_at
+        parts = [p.df for p in (s.parts if whole else s.before())] or [s.parts[0].df.limit(0)]
         return [atom_frame(p, atom) for p in parts]
 
     def _join(self, version: Version, cur: DataFrame, position: int, atom: Atom, on: list[str], small: bool) -> DataFrame:
@@ -237,7 +303,7 @@ class _Loop:
             index = StaticIndex(atom_frame(self.known[atom.pred], atom), on, self.x.partitions, reuse=self.o.static == "index")
             if self.o.static != "index":
                 return index.probe(cur, on)
-            self.indexes[key] = index
+            self.indexes[key] = SkewedIndex(index, self.o.heavy_rows) if self.o.heavy_rows else index
         return self.indexes[key].probe(cur, on, "broadcast_delta" if small else "static")
 
     def _negated(self, atom: Atom) -> DataFrame:
@@ -265,9 +331,9 @@ class _Loop:
                 return self._absorb_timed(s, derived)
             if self.o.local_dedup is True or self.o.detail:
                 sent = dedup_local(derived) if self.o.local_dedup else derived
-            elif self.o.local_dedup == "auto" and self.skip_dedup.get(p, 0) <= 0:
+            elif self.o.local_dedup == "auto" and self.last_rows >= SMALL * self.x.partitions and self.skip_dedup.get(p, 0) <= 0:
                 sent, counted = counted_dedup(derived)
-            else:
+            else:  # a small delta costs less to send than to pass through Python workers
                 sent = derived
                 self.skip_dedup[p] = self.skip_dedup.get(p, 0) - 1
             if self.o.detail:
@@ -323,15 +389,14 @@ class _Loop:
             if o.stop_after is not None and k > o.stop_after:
                 return "stopped"
             t0 = time.time()
+            self.last_rows = sum(s.delta_rows for s in self.states.values())
             derived = self._derive(self.steps)
             for p, s in self.states.items():
                 row = {"predicate": p, "round": k}
                 if p in derived:
                     self._absorb(p, derived[p], row)
                 else:
-                    s.delta_rows = 0
-                    if isinstance(s, RelationState):
-                        s.before = list(s.parts)
+                    s.settle()
                 rounds.append(row | {"delta": s.delta_rows, "full": s.rows, "seconds": time.time() - t0})
             self._clear()
             if o.checkpoint_dir and (k - 1) % o.checkpoint_every == 0:
@@ -346,34 +411,37 @@ class _Loop:
                     drop_cut(s.stale.pop())
 
     def _save(self, k: int) -> None:
-        """Full and delta below the checkpoint folder; the manifest last, so that a half-written round is never read."""
-        base = f"{self.o.checkpoint_dir}/{'+'.join(self.stratum.preds)}"
+        """The parts that are not saved yet; the manifest last, so that a half-written round is
+        never read. Parts that were merged since stay until the folder is removed."""
+        base = self._base()
         for p, s in self.states.items():
-            s.full().write.mode("overwrite").parquet(f"{base}/round={k}/{p}/full")
-            s.delta.write.mode("overwrite").parquet(f"{base}/round={k}/{p}/delta")
-        note = json.dumps({"round": k, "rows": {p: [s.rows, s.delta_rows] for p, s in self.states.items()}})
+            for part in s.parts:
+                if part.name not in self.saved:
+                    part.df.write.mode("overwrite").parquet(f"{base}/parts/{p}/{part.name}")
+                    self.saved.add(part.name)
+                    self.saved_rows += part.rows
+        note = json.dumps({"round": k, "state": {p: {"rows": s.rows, "delta": s.delta_rows, "has_delta": s.has_delta, "parts": [[x.name, x.rows] for x in s.parts]} for p, s in self.states.items()}})
         self.spark.createDataFrame([(note,)], "value string").coalesce(1).write.mode("overwrite").text(f"{base}/manifest/round={k}")
 
+    def _base(self) -> str:
+        return f"{self.o.checkpoint_dir}/{'+'.join(self.stratum.preds)}"
+
     def _load(self, p: str, s: State, saved: dict) -> None:
-        place = lambda d: cut(d.repartition(self.x.partitions, *s.keys))
-        full, delta = (self.spark.read.parquet(f"{saved['path']}/{kind}") for kind in ("full", "delta"))
-        s.delta, s.delta_rows, s.rows = place(delta), saved["rows"][1], saved["rows"][0]
-        if isinstance(s, RelationState):
-            old = place(full.exceptAll(delta))
-            s.before, s.parts = [old], [old, s.delta]
-        else:
-            s.whole = place(full)
+        for name, rows in saved["parts"]:
+            df = self.spark.read.parquet(f"{self._base()}/parts/{p}/{name}")
+            s.parts.append(Part(cut(df.repartition(self.x.partitions, *s.keys)), rows, name))
+            self.saved.add(name)
+        s.rows, s.delta_rows, s.has_delta, s.delta = saved["rows"], saved["delta"], saved["has_delta"], s.parts[-1].df
 
     def saved_state(self) -> dict | None:
-        base = f"{self.o.checkpoint_dir}/{'+'.join(self.stratum.preds)}"
         try:
-            notes = [json.loads(r[0]) for r in self.spark.read.text(f"{base}/manifest/*").collect()]
+            notes = [json.loads(r[0]) for r in self.spark.read.text(f"{self._base()}/manifest/*").collect()]
         except Exception as e:  # noqa: BLE001
             if "PATH_NOT_FOUND" in str(e):
                 return None
             raise
         last = max(notes, key=lambda n: n["round"])
-        return {"round": last["round"]} | {p: {"path": f"{base}/round={last['round']}/{p}", "rows": rows} for p, rows in last["rows"].items()}
+        return {"round": last["round"]} | last["state"]
 
 
 def compile_program(program: Program | str) -> AnalyzedProgram:
@@ -410,7 +478,7 @@ def run(program: Program | str | AnalyzedProgram, edb: dict[str, DataFrame], opt
         df = edb[p].toDF(*[f"c{i}" for i in range(len(edb[p].columns))]).selectExpr(*[f"cast(c{i} as {planner._spark_type(t)}) as c{i}" for i, t in enumerate(types[p])]) if p in edb else None
         known[p] = facts[p] if df is None else df.unionByName(facts[p]) if p in facts else df
     rounds: list[dict] = []
-    status, indexes, timer = "ok", [], PhaseTimer()
+    status, indexes, timer, written = "ok", [], PhaseTimer(), {}
 
     def one(stratum: Stratum) -> tuple[str, list[StaticIndex]]:
         own = {p: facts[p] for p in stratum.preds if p in facts}
@@ -421,6 +489,7 @@ def run(program: Program | str | AnalyzedProgram, edb: dict[str, DataFrame], opt
             loop = _Loop(spark, stratum, known, done.arity, types, own, o)
             said = loop.run(rounds, loop.saved_state() if resume and o.checkpoint_dir else None)
             known.update({p: s.full().select(*[f"c{i}" for i in range(done.arity[p])]) for p, s in loop.states.items()})
+            written.update({p: s.written for p, s in loop.states.items()} | ({"saved": loop.saved_rows} if o.checkpoint_dir else {}))
             for phase, seconds in loop.timer.seconds.items():
                 timer.seconds[phase] = timer.seconds.get(phase, 0.0) + seconds
         return said, list(loop.indexes.values())
@@ -431,7 +500,7 @@ def run(program: Program | str | AnalyzedProgram, edb: dict[str, DataFrame], opt
             indexes += idx
         if status != "ok":
             break
-    return FixpointResult(known, rounds, time.time() - began, status, indexes, timer)
+    return FixpointResult(known, rounds, time.time() - began, status, indexes, written, timer)
 
 
 def _waves(strata: list[Stratum]) -> list[list[Stratum]]:

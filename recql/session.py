@@ -47,14 +47,21 @@ def cut(df: DataFrame) -> DataFrame:
 def drop_cut(df: DataFrame) -> None:
     """Delete a checkpoint that nothing reads any more. Left alone if `df` is none."""
     plan = df._jdf.queryExecution().logical()
+    while plan.getClass().getSimpleName() == "Project":
+        plan = plan.child()
     if plan.getClass().getSimpleName() == "LogicalRDD":
         file = plan.rdd().getCheckpointFile()
         if file.isDefined():
             drop_path(df.sparkSession, file.get())
 
 
+def cut_lazily(df: DataFrame) -> DataFrame:
+    """`cut` by the first action, whose result the caller needs anyway."""
+    ensure_checkpoint_dir(df.sparkSession)
+    return df.checkpoint(eager=False)
+
+
 def cut_and_count(df: DataFrame) -> tuple[DataFrame, int]:
     """`cut`, and the number of rows from the same pass: one job fewer than counting afterwards."""
-    ensure_checkpoint_dir(df.sparkSession)
-    out = df.checkpoint(eager=False)
+    out = cut_lazily(df)
     return out, out.count()

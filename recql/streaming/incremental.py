@@ -14,7 +14,7 @@ from ..storage import scratch_path
 class IncrementalFixpoint:
     """Closure or components of all edges seen so far. A batch is the delta: what it
     joins to on both sides of what is known gives the next one, and so on. State is
-    written as numbered versions; a line in `batches` commits one, so a batch that is
+    written as numbered versions, for a closure just what a batch adds; a line in `batches` commits one, so a batch that is
     delivered again, or whose version was half written, changes nothing. Edges are only
     added: deletions need a new run."""
 
@@ -38,7 +38,8 @@ class IncrementalFixpoint:
         _, version = self._committed()
         if version < 0:
             return self.spark.createDataFrame([], self.schema)
-        return self.spark.read.schema(self.schema).parquet(f"{self.dir}/version={version}")
+        versions = range(version + 1) if self.kind == "closure" else [version]
+        return self.spark.read.schema(self.schema).parquet(*[f"{self.dir}/version={v}" for v in versions])
 
     def foreach_batch(self, df: DataFrame, batch_id: int) -> None:
         last, version = self._committed()
@@ -46,19 +47,21 @@ class IncrementalFixpoint:
             return
         old = self.state()
         new = df.select("src", "dst").where("src is not null and dst is not null").distinct()
-        full = self._closure(old, new) if self.kind == "closure" else self._components(old, new)
-        full.write.mode("overwrite").parquet(f"{self.dir}/version={version + 1}")
+        out = self._closure(old, new) if self.kind == "closure" else self._components(old, new)
+        out.write.mode("overwrite").parquet(f"{self.dir}/version={version + 1}")
         self.spark.createDataFrame([(batch_id, version + 1)], "batch long, version long").coalesce(1).write.mode("append").parquet(f"{self.dir}/batches")
 
     @staticmethod
-    def _closure(full: DataFrame, new: DataFrame) -> DataFrame:
-        delta = cut(new.join(full, ["src", "dst"], "left_anti"))
+    def _closure(known: DataFrame, new: DataFrame) -> DataFrame:
+        """The pairs that `new` edges add. What is known is read, never written again."""
+        full, added = known, None
+        delta = cut(new.join(known, ["src", "dst"], "left_anti"))
         on = lambda a, b: a.select("src", F.col("dst").alias("m")).join(b.select(F.col("src").alias("m"), "dst"), "m").select("src", "dst")
-        while not delta.isEmpty():
+        while added is None or not delta.isEmpty():
             derived = on(delta, full).union(on(full, delta)).union(on(delta, delta)).distinct()
-            full = cut(full.union(delta))
+            full, added = full.union(delta), delta if added is None else added.union(delta)
             delta = cut(derived.join(full, ["src", "dst"], "left_anti"))
-        return full
+        return added
 
     @staticmethod
     def _components(old: DataFrame, new: DataFrame) -> DataFrame:

@@ -187,3 +187,58 @@ def test_loops_that_are_not_whole_raise(spark):
         baselines.dataframe_loop(chain, max_rounds=2)
     with pytest.raises(RuntimeError):
         catalogue._whole(baselines.join_then_dedup(chain, max_hops=2))
+
+
+def test_rows_written_grow_with_the_logarithm_of_the_rounds(spark):
+    """A chain of equal deltas: each tuple is rewritten a few times, not once in four rounds."""
+    n, rounds = 40, 20
+    chains = edges(spark, [(1000 * i + k, 1000 * i + k + 1) for i in range(n) for k in range(rounds)])
+    src = chains.where("src % 1000 = 0").select(F.col("src").alias("s")).distinct()
+    r = run("path(x, y) :- start(x), edge(x, y). path(x, z) :- path(x, y), edge(y, z).", {"edge": chains, "start": src})
+    full = n * rounds
+    assert r["path"].count() == full
+    assert r.written["path"] <= full * 4  # all of it in every round would be 10 times
+
+
+def test_labels_are_not_rewritten_each_round(spark):
+    chain = edges(spark, [(i, i + 1) for i in range(12)] + [(1000 + i, 2000 + i) for i in range(400)])
+    r = run("both(x, y) :- edge(x, y). both(x, y) :- edge(y, x). label(n, min(n)) :- both(n, _). label(y, min(z)) :- label(x, z), both(x, y).", {"edge": chain})
+    assert r["label"].count() == 813 and r["label"].where("c0 < 100 and c1 <> 0").count() == 0
+    improved = sum(x["delta"] for x in r.rounds)
+    assert r.written["label"] <= 3 * improved  # 12 rounds of 813 labels would be 9,756
+    assert all(x["full"] == 813 for x in r.rounds)
+
+
+def test_restart_writes_parts_once(spark, tmp_path):
+    chain = edges(spark, [(i, i + 1) for i in range(12)])
+    o = Options(checkpoint_dir=f"file://{tmp_path}/c")
+    part = run(G.CLOSURE["left"], {"edge": chain}, Options(checkpoint_dir=o.checkpoint_dir, stop_after=7))
+    assert part.status == "stopped" and part.written["saved"] <= 3 * part["path"].count()
+    again = run(G.CLOSURE["left"], {"edge": chain}, o, resume=True)
+    assert again.rounds[0]["round"] == 8 and again["path"].count() == 78 == again["path"].distinct().count()
+
+
+def test_two_pass_in_the_loop(spark):
+    want = closure_of(GRAPH)
+    assert pairs(G.transitive_closure(edges(spark, GRAPH), options=Options(prep="two_pass"))) == want
+    spark.conf.set("recql.exchange.transport", "staged")
+    spark.conf.set("recql.exchange.prep", "two_pass")
+    try:
+        seen = []
+        from recql.plans import fixpoint
+
+        kept, fixpoint.exchange = fixpoint.exchange, lambda df, keys, x: seen.append(x) or kept(df, keys, x)
+        assert pairs(G.transitive_closure(edges(spark, GRAPH))) == want
+        assert {(x.prep, x.transport) for x in seen} == {("two_pass", "staged")}
+    finally:
+        fixpoint.exchange = kept
+        spark.conf.unset("recql.exchange.transport")
+        spark.conf.unset("recql.exchange.prep")
+
+
+def test_hub_in_the_loop(spark):
+    """Many nodes before and behind one hub, which is dealt over several tasks."""
+    rows = [(i, 0) for i in range(1, 40)] + [(0, 100 + i) for i in range(60)] + [(100, 200), (200, 201)]
+    e = edges(spark, rows)
+    assert pairs(G.transitive_closure(e, options=Options(heavy_rows=20))) == closure_of(rows)
+    assert pairs(G.same_generation(e, options=Options(heavy_rows=20))) == pairs(G.same_generation(e))

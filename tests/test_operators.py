@@ -41,7 +41,7 @@ def test_placement_example_on_two_ranks(spark):
 def test_layouts_are_consistent(spark):
     df = spark.range(500).select((F.col("id") % 37).alias("k"), F.col("id").alias("v"))
     origin = radix_rank(F.col("v"), 5)
-    a, b = X.prepare_sorted(df, ["k"], 5, origin), X.prepare_two_pass(df, ["k"], 5, origin, within=["v"])
+    a, b = X.prepare_sorted(df, ["k"], 5, origin), X.prepare_two_pass(df, ["k"], 5, origin)
     assert pairs(a.send) == pairs(b.send)
     assert sorted((d, m, n) for m, d, n, _ in pairs(a.send)) == [(d, m, n) for d, m, n, _ in pairs(a.recv)]
     for m in range(5):  # positions of an origin's buffer are a permutation, in order of destination
@@ -153,3 +153,68 @@ def test_scratch_is_cleaned(spark):
     import os
 
     assert not os.path.exists(path)
+
+
+def test_scatter_prepares_without_shuffle_or_sort(spark):
+    """Positions are a permutation by destination, and say where a tuple goes."""
+    df = spark.range(5000, numPartitions=3).select((F.col("id") * 7 % 61).alias("k"), F.concat(F.lit("v"), F.col("id").cast("string")).alias("v"))
+    p = X.prepare_two_pass(df, ["k"], 6)
+    plan = p.data._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and "Sort" not in plan and "Window" not in plan
+    rows = p.data.collect()
+    assert {(r["k"], r["v"]) for r in rows} == {(r["k"], r["v"]) for r in df.collect()} and len(rows) == 5000
+    want = {r["v"]: r["d"] for r in df.select("v", X.rank_column(["k"], 6).alias("d")).collect()}
+    by = {}
+    for r in rows:
+        by.setdefault(r["map_rank"], []).append(r)
+    assert len(by) == 3
+    for own in by.values():
+        own.sort(key=lambda r: r["position"])
+        assert [r["position"] for r in own] == list(range(len(own)))
+        assert [r["dest_rank"] for r in own] == sorted(r["dest_rank"] for r in own) == [want[r["v"]] for r in own]
+    moved = X.move(p).withColumn("at", F.spark_partition_id()).collect()
+    assert len(moved) == 5000 and all(r["at"] == want[r["v"]] for r in moved)
+
+
+def test_scatter_in_small_steps(spark, monkeypatch):
+    import pyarrow as pa
+
+    monkeypatch.setattr(X, "SCATTERED", 7)
+    dest = [3, 0, 2, 2, 1, 0, 3, 3, 0, 1, 2, 0, 0, 3, 1, 1, 2, 0, 3, 2]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(20), pa.int64()), pa.array([5] * 20, pa.int32()), pa.array(dest, pa.int32())], names=["v", "map_rank", "dest_rank"])
+    out = pa.Table.from_batches(X._scatter(4, True)(iter([batch.slice(0, 9), batch.slice(9)])))
+    assert out["v"].to_pylist() == sorted(range(20), key=lambda i: (dest[i], i)) and out["position"].to_pylist() == list(range(20))
+    assert out["dest_rank"].to_pylist() == sorted(dest)
+
+
+def test_exchange_options_of_the_session(spark):
+    df = spark.range(100).select((F.col("id") % 9).alias("k"), F.col("id").alias("v"))
+    spark.conf.set("recql.exchange.prep", "two_pass")
+    spark.conf.set("recql.exchange.transport", "staged")
+    try:
+        assert X.ExchangeOptions.of(spark) == X.ExchangeOptions("two_pass", "staged", 4)
+        assert X.ExchangeOptions.of(spark, X.ExchangeOptions(transport="direct", partitions=3)) == X.ExchangeOptions("two_pass", "direct", 3)
+        moved = X.exchange(df, ["k"])
+        plan = moved._jdf.queryExecution().executedPlan().toString()
+        assert "Scan parquet" in plan and sorted(map(tuple, moved.collect())) == sorted(map(tuple, df.collect()))
+    finally:
+        spark.conf.unset("recql.exchange.prep")
+        spark.conf.unset("recql.exchange.transport")
+    plan = X.exchange(df, ["k"], X.ExchangeOptions("two_pass"))._jdf.queryExecution().executedPlan().toString()
+    assert "MapInArrow" in plan and plan.count("Exchange") == 1
+    with pytest.raises(ValueError):
+        X.ExchangeOptions.of(spark, X.ExchangeOptions("none"))
+
+
+def test_heavy_keys_of_an_index_are_dealt_out(spark):
+    static = spark.range(4000).select(F.when(F.col("id") < 3000, 1).otherwise(F.col("id") % 50).cast("long").alias("k"), F.col("id").alias("w"))
+    delta = spark.range(60).select((F.col("id") % 4).alias("k"), F.col("id").alias("x"))
+    plain = J.StaticIndex(static, ["k"], 8)
+    index = J.SkewedIndex(J.StaticIndex(static, ["k"], 8), 500)
+    assert index.heavy.count() == 1 and index.dealt.groupBy("_salt").count().count() == 13
+    want, got = plain.probe(delta, ["k"]), index.probe(delta, ["k"])
+    assert sorted(map(tuple, got.select("k", "x", "w").collect())) == sorted(map(tuple, want.select("k", "x", "w").collect()))
+    most = lambda df: df.groupBy(F.spark_partition_id().alias("p")).count().agg(F.max("count")).first()[0]
+    assert most(want) > 0.9 * want.count() and most(got) < 0.5 * got.count()
+    assert J.SkewedIndex(J.StaticIndex(static, ["k"], 8), 10_000).heavy is None
+    index.release(), plain.release()
