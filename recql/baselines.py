@@ -31,6 +31,12 @@ def staged_partitioned(program: str, edb: dict[str, DataFrame], options: Options
     return run(program, edb, with_options(options, transport="staged"))
 
 
+def message_passing(program: str, edb: dict[str, DataFrame], options: Options | None = None) -> FixpointResult:
+    """A distributed engine of another make: tuples scattered by count, every exchange through
+    storage, repetitions travel, the static side is joined as it comes, placed anew each round."""
+    return run(program, edb, with_options(options, prep="two_pass", transport="staged", local_dedup=False, static="rebuild", heavy_rows=None))
+
+
 def rebuild_index(program: str, edb: dict[str, DataFrame], options: Options | None = None) -> FixpointResult:
     """The static side placed and hashed anew each round."""
     return run(program, edb, with_options(options, static="rebuild"))
@@ -82,6 +88,23 @@ def dataframe_loop(edges: DataFrame, max_rounds: int = 100) -> DataFrame:
     raise RuntimeError(f"no fixpoint after {max_rounds} rounds")
 
 
+def dataframe_same_generation(edges: DataFrame, max_rounds: int = 100) -> DataFrame:
+    """Same generation by plain joins, union and distinct in a loop, without placement, index or
+    hints; raises if it is not whole after `max_rounds`."""
+    e = edges.select("src", "dst")
+    a, b = e.select(F.col("src").alias("u"), F.col("dst").alias("x")), e.select(F.col("src").alias("v"), F.col("dst").alias("y"))
+    pair = lambda df: df.where("x <> y").select(F.col("x").alias("u"), F.col("y").alias("v"))
+    full = cut(pair(a.join(b, F.col("u") == F.col("v"))).distinct())
+    n = full.count()
+    for _ in range(max_rounds):
+        full = cut(full.union(pair(full.join(a, "u").join(b, "v"))).distinct())
+        m = full.count()
+        if m == n:
+            return full
+        n = m
+    raise RuntimeError(f"no fixpoint after {max_rounds} rounds")
+
+
 def recursive_cte(edges: DataFrame, view: str = "recql_cte_edges") -> DataFrame:
     """SQL recursion: all paths of an acyclic graph of fewer than 100 levels, distinct at the end."""
     edges.select("src", "dst").createOrReplaceTempView(view)
@@ -94,5 +117,5 @@ def wcc_stratified(edges: DataFrame, options: Options | None = None) -> DataFram
     return run(text, {"edge": symmetric(edges)}, options)["label"].toDF("node", "component")
 
 
-ENGINES = {"semi_naive": lambda p, e, o=None: run(p, e, o), "naive": naive, "single_partition": single_partition, "broadcast_static": broadcast_static, "staged": staged_partitioned, "rebuild_index": rebuild_index, "no_local_dedup": no_local_dedup}
+ENGINES = {"semi_naive": lambda p, e, o=None: run(p, e, o), "naive": naive, "single_partition": single_partition, "broadcast_static": broadcast_static, "staged": staged_partitioned, "message_passing": message_passing, "rebuild_index": rebuild_index, "no_local_dedup": no_local_dedup}
 PROGRAMS = {"closure": CLOSURE["left"], "same_generation": SAME_GENERATION}

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from . import baselines as B
 from .functions import columns as C
+from .functions.registered import closure_of, lattice_aggregate, register_lattice
 from .library import graphs as G
 from .library.single_iteration import single_iteration
 from .operators import exchange as X
@@ -16,7 +17,7 @@ from .operators import joins as J
 from .operators import relational as R
 from .plans.fixpoint import Options, run
 from .sources import workloads as W
-from .sources.relations import decode_ids, encode_ids, read_table
+from .sources.relations import decode_ids, encode_ids, facts, read_edge_list, read_matrix_market, read_relation, read_table, write_relation
 from .storage import scratch_path
 from .streaming import incremental, windows
 
@@ -47,9 +48,10 @@ def _e4(least: int) -> str:
     return f"SELECT DISTINCT src, dst FROM (SELECT l_partkey AS src, l_quantity AS q, lead(l_partkey) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) AS dst FROM lineitem) WHERE q >= {least} AND dst IS NOT NULL AND dst <> src"
 
 
-E4, E5 = _e4(50), _e4(49)
+E0, E4, E5 = _e4(0), _e4(50), _e4(49)  # E0: the whole table
 E6 = "SELECT CAST(n_regionkey AS BIGINT) AS src, CAST(n_nationkey + 100 AS BIGINT) AS dst FROM nation UNION ALL SELECT CAST(s_nationkey + 100 AS BIGINT), CAST(s_suppkey + 1000 AS BIGINT) FROM supplier"
 E8 = "SELECT src, dst FROM (SELECT node AS src, lead(node) OVER (PARTITION BY conv_id ORDER BY turn) AS dst FROM (SELECT DISTINCT conv_id, turn, conv_id * 100 + turn AS node FROM conversations)) WHERE dst IS NOT NULL"
+EHUB = "WITH k AS (SELECT user_id + 10000 AS u, CAST(ascii(event_type) + length(event_type) AS BIGINT) AS t, CAST(dayofyear(ts) + 1000 AS BIGINT) AS d FROM events) SELECT u AS src, t AS dst FROM k UNION SELECT t, d FROM k"
 E10 = "SELECT DISTINCT l_orderkey + 1000000 AS src, l_partkey AS dst FROM lineitem WHERE l_returnflag = 'R' AND l_quantity >= 45"
 E12 = """SELECT DISTINCT 'h:' || lower(regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)', 1)) AS src, 'p:' || unnest(regexp_extract_all(coalesce(html, ''), 'href="([^"]*)"', 1)) AS dst FROM pages WHERE url IS NOT NULL"""
 E13 = """SELECT CAST(cn AS BIGINT) AS src, CAST(sn AS BIGINT) AS dst FROM (
@@ -101,6 +103,20 @@ _closure("tc_hash_difference", "part_q50", options=Options(diff="hash"))
 _closure("tc_tagged_difference", "part_q50", options=Options(diff="tagged"))
 
 
+query(_tc(EHUB), "tc_star_hub")(lambda s, d: G.transitive_closure(W.star_hub(s, d), options=Options(heavy_rows=25)))  # the days behind a kind are dealt out
+
+
+def _resumed(s: SparkSession, d: str) -> DataFrame:
+    """A closure that stops after three rounds and is taken up again from its checkpoint."""
+    edges, where = {"edge": W.conv_chain(s, d)}, scratch_path(s, "resumed")
+    run(G.CLOSURE["left"], edges, Options(checkpoint_dir=where, stop_after=3))
+    return run(G.CLOSURE["left"], edges, Options(checkpoint_dir=where), resume=True)["path"].toDF("src", "dst")
+
+
+query(TC8, "tc_resumed_conv")(_resumed)
+query(TC2, "tc_two_pass_event_day")(lambda s, d: G.transitive_closure(W.event_day_chain(s, d), options=Options(prep="two_pass")))
+
+
 def _baseline(name: str, edges: str, engine: Callable) -> None:
     make, sql = EDGES[edges]
     query(sql, name)(lambda s, d: engine(G.CLOSURE["left"], {"edge": make(s, d)})["path"].toDF("src", "dst"))
@@ -110,6 +126,7 @@ _baseline("tc_naive_conv", "conv", B.naive)
 _baseline("tc_single_partition_conv", "conv", B.single_partition)
 _baseline("tc_broadcast_part_q50", "part_q50", B.broadcast_static)
 _baseline("tc_staged_part_q50", "part_q50", B.staged_partitioned)
+_baseline("tc_message_passing_event_day", "event_day", B.message_passing)
 _baseline("tc_rebuild_index_part_q50", "part_q50", B.rebuild_index)
 _baseline("tc_no_local_dedup_part_q50", "part_q50", B.no_local_dedup)
 
@@ -136,10 +153,10 @@ def reach_from_source_q49(s: SparkSession, d: str) -> DataFrame:
     return G.reachable(e, _source(e))
 
 
-@query(f"WITH RECURSIVE e AS ({E4}), t(src, dst, hops) AS (SELECT src, dst, CAST(1 AS BIGINT) FROM e WHERE src < 100 UNION SELECT t.src, e.dst, t.hops + 1 FROM t JOIN e ON t.dst = e.src WHERE t.hops < 3) SELECT src, dst, min(hops) AS hops FROM t GROUP BY src, dst")
+@query(f"WITH RECURSIVE e AS ({E4}), t(src, dst, hops) AS (SELECT src, dst, CAST(1 AS BIGINT) FROM e UNION SELECT t.src, e.dst, t.hops + 1 FROM t JOIN e ON t.dst = e.src WHERE t.hops < 3) SELECT src, dst, min(hops) AS hops FROM t GROUP BY src, dst")
 def reach_hops3_q50(s: SparkSession, d: str) -> DataFrame:
     e = W.part_next(s, d, 50)
-    return G.reachable(e, e.where("src < 100").select("src").distinct(), max_hops=3)
+    return G.reachable(e, e.select("src").distinct(), max_hops=3)
 
 
 @query(f"SELECT src, count(*) AS n FROM ({_tc(E5)}) GROUP BY src")
@@ -155,6 +172,8 @@ def tc_cycle_nodes_q49(s: SparkSession, d: str) -> DataFrame:
 # ---------------------------------------------------------------- same generation
 query(SG6, "sg_geo")(lambda s, d: G.same_generation(W.geo_tree(s, d)))
 query(SG6, "sg_naive_geo")(lambda s, d: B.naive(G.SAME_GENERATION, {"edge": W.geo_tree(s, d)})["gen"].toDF("u", "v"))
+query(SG6, "sg_dataframe_loop_geo")(lambda s, d: B.dataframe_same_generation(W.geo_tree(s, d)))
+query(SG6, "sg_message_passing_geo")(lambda s, d: B.message_passing(G.SAME_GENERATION, {"edge": W.geo_tree(s, d)})["gen"].toDF("u", "v"))
 query(SG6, "sg_single_partition_geo")(lambda s, d: B.single_partition(G.SAME_GENERATION, {"edge": W.geo_tree(s, d)})["gen"].toDF("u", "v"))
 query(_sg(E4), "sg_part_q50")(lambda s, d: G.same_generation(W.part_next(s, d, 50)))
 query(_sg(E4), "sg_symmetric_part_q50")(lambda s, d: G.same_generation(W.part_next(s, d, 50), symmetric_half=True))
@@ -163,6 +182,8 @@ query(_sg(E4), "sg_broadcast_part_q50")(lambda s, d: B.broadcast_static(G.SAME_G
 # ---------------------------------------------------------------- components
 query(_cc(E5), "wcc_part_q49")(lambda s, d: G.wcc(W.part_next(s, d, 49)))
 query(_cc(E10), "wcc_bip_order_part")(lambda s, d: G.wcc(W.bip_order_part(s, d)))
+query(_cc(E0), "wcc_part_all")(lambda s, d: G.wcc(W.part_next(s, d, 0), shortcut=True))
+query(_cc(E0), "wcc_labels_part_all")(lambda s, d: G.wcc(W.part_next(s, d, 0)))
 query(_cc(E13), "wcc_trade")(lambda s, d: G.wcc(W.trade_top2(s, d)))
 query(WCC1, "wcc_order_chain")(lambda s, d: G.wcc(W.order_chain(s, d)))
 query(WCC1, "wcc_shortcut_order_chain")(lambda s, d: G.wcc(W.order_chain(s, d), shortcut=True))
@@ -207,6 +228,8 @@ def _weighted(s: SparkSession, d: str, least: int) -> tuple[DataFrame, int]:
 query(f"WITH RECURSIVE e AS ({_EW(E4)}), t(node, dist) AS (SELECT (SELECT min(src) FROM e), CAST(0 AS BIGINT) UNION SELECT e.dst, t.dist + e.w FROM t JOIN e ON e.src = t.node) SELECT node, min(dist) AS dist FROM t GROUP BY node", "sssp_part_q50")(lambda s, d: G.sssp(*_weighted(s, d, 50)))
 query(f"WITH RECURSIVE e AS ({_EW(E5)}), t(node, h, dist) AS (SELECT (SELECT min(src) FROM e), 0, CAST(0 AS BIGINT) UNION SELECT e.dst, t.h + 1, t.dist + e.w FROM t JOIN e ON e.src = t.node WHERE h < 8) SELECT node, min(dist) AS dist FROM t GROUP BY node", "sssp_part_q49_hops8")(lambda s, d: G.sssp(*_weighted(s, d, 49), max_hops=8))
 query(f"WITH RECURSIVE e AS ({E5}), t(node, level) AS (SELECT (SELECT min(src) FROM e), CAST(0 AS BIGINT) UNION SELECT e.dst, t.level + 1 FROM t JOIN e ON e.src = t.node WHERE level < 60) SELECT node, min(level) AS level FROM t GROUP BY node", "bfs_levels_q49")(lambda s, d: G.bfs_levels(*_weighted(s, d, 49)))
+query(f"WITH RECURSIVE e AS ({E0}), t(node, level) AS (SELECT (SELECT min(src) FROM e), CAST(0 AS BIGINT) UNION SELECT e.dst, t.level + 1 FROM t JOIN e ON e.src = t.node WHERE level < 8) SELECT node, min(level) AS level FROM t GROUP BY node", "bfs_levels_part_all")(lambda s, d: G.bfs_levels(*_weighted(s, d, 0)))
+query(f"WITH RECURSIVE e AS ({_EW(E0)}), t(node, h, dist) AS (SELECT (SELECT min(src) FROM e), 0, CAST(0 AS BIGINT) UNION SELECT e.dst, t.h + 1, t.dist + e.w FROM t JOIN e ON e.src = t.node WHERE h < 4) SELECT node, min(dist) AS dist FROM t GROUP BY node", "sssp_part_all_hops4")(lambda s, d: G.sssp(*_weighted(s, d, 0), max_hops=4))
 query(f"WITH RECURSIVE e AS ({E4}), t(node, n) AS (SELECT dst, CAST(1 AS BIGINT) FROM e UNION SELECT e.dst, t.n + 1 FROM t JOIN e ON e.src = t.node) SELECT node, max(n) AS length FROM t GROUP BY node", "longest_path_max_q50")(lambda s, d: G.longest_path(W.part_next(s, d, 50)))
 query(f"SELECT src AS node, count(*) AS n FROM ({TC6}) GROUP BY src", "descendant_count_geo")(lambda s, d: G.descendant_count(W.geo_tree(s, d)))
 
@@ -241,11 +264,11 @@ def program_mutual(s: SparkSession, d: str) -> DataFrame:
     return named("odd").union(named("even"))
 
 
-@query(f"WITH RECURSIVE e AS ({E4}), t(src, dst) AS (SELECT src, dst FROM e UNION SELECT t.src, e.dst FROM t JOIN e ON t.dst = e.src), s AS (SELECT DISTINCT src AS x FROM e WHERE src < 60), v AS (SELECT DISTINCT dst AS y FROM e WHERE dst < 60) SELECT x AS src, y AS dst FROM s, v WHERE x <> y AND NOT EXISTS (SELECT 1 FROM t WHERE t.src = x AND t.dst = y)")
+@query(f"WITH t AS ({_tc(E4)}) SELECT src, dst FROM t EXCEPT SELECT dst, src FROM t")
 def program_negation(s: SparkSession, d: str) -> DataFrame:
-    """Pairs of small nodes of which the second is not reached from the first."""
-    text = G.CLOSURE["left"] + " tail(x) :- edge(x, _), x < 60. head(y) :- edge(_, y), y < 60. apart(x, y) :- tail(x), head(y), x != y, !path(x, y)."
-    return run(text, {"edge": W.part_next(s, d, 50)})["apart"].toDF("src", "dst")
+    """Pairs of which the second is reached from the first, but not the other way round."""
+    text = G.CLOSURE["left"] + " one_way(x, y) :- path(x, y), !path(y, x)."
+    return run(text, {"edge": W.part_next(s, d, 50)})["one_way"].toDF("src", "dst")
 
 
 # ---------------------------------------------------------------- placement and exchange
@@ -278,14 +301,15 @@ query(f"SELECT map_rank, dest_rank, displ AS first, displ + n - 1 AS last, n FRO
 query(f"WITH r AS ({_RANKED}) SELECT count(*) AS tuples, CAST(sum(CASE WHEN map_rank = dest_rank THEN 1 ELSE 0 END) AS BIGINT) AS local, round(sum(CASE WHEN map_rank = dest_rank THEN 1 ELSE 0 END)::DOUBLE / count(*), 8) AS fraction FROM r", "local_fraction")(lambda s, d: _prepared(s, d).local_fraction().withColumn("fraction", F.round("fraction", 8)))
 
 
-@query(f"SELECT 'hash' AS placement, CAST(sum(CASE WHEN {_rank_sql('l_orderkey')} <> {_rank_sql('l_orderkey')} THEN 1 ELSE 0 END) AS BIGINT) AS moved FROM lineitem UNION ALL SELECT 'uniform', CAST(sum(CASE WHEN (l_orderkey * 7 + l_linenumber) % {P} <> {_rank_sql('l_orderkey')} THEN 1 ELSE 0 END) AS BIGINT) FROM lineitem")
+@query(f"SELECT 'other key' AS placement, CAST(sum(CASE WHEN {_rank_sql('l_orderkey')} <> {_rank_sql('l_partkey')} THEN 1 ELSE 0 END) AS BIGINT) AS moved FROM lineitem UNION ALL SELECT 'uniform', CAST(sum(CASE WHEN (l_orderkey * 7 + l_linenumber) % {P} <> {_rank_sql('l_partkey')} THEN 1 ELSE 0 END) AS BIGINT) FROM lineitem")
 def uniform_vs_hash_traffic(s: SparkSession, d: str) -> DataFrame:
-    """Tuples that a join on the order key must move, if they lie by key or by row number."""
-    l = read_table(s, d, "lineitem", ["l_orderkey", "l_linenumber"])
-    own = C.radix_rank(F.col("l_orderkey"), P)
+    """Tuples that a join on the part key must move, if they lie by order key or by row number.
+    By part key none would move: tests hold the plan to that."""
+    l = read_table(s, d, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey"])
+    wanted = C.radix_rank(F.col("l_partkey"), P)
     uniform = F.pmod(F.col("l_orderkey") * 7 + F.col("l_linenumber"), F.lit(P)).cast("int")
-    moved = lambda name, at: l.agg(F.lit(name).alias("placement"), F.sum((at != own).cast("long")).alias("moved"))
-    return moved("hash", own).union(moved("uniform", uniform))
+    moved = lambda name, at: l.agg(F.lit(name).alias("placement"), F.sum((at != wanted).cast("long")).alias("moved"))
+    return moved("other key", C.radix_rank(F.col("l_orderkey"), P)).union(moved("uniform", uniform))
 
 
 for _prep in ("sorted", "two_pass"):
@@ -306,9 +330,9 @@ def rounds_table_tc_conv(s: SparkSession, d: str) -> DataFrame:
     return G.closure_run(W.conv_chain(s, d)).rounds_table(s).select("round", "delta", F.col("full").alias("full_rows"))
 
 
-_TRI = f"WITH e0 AS ({E5}), e AS (SELECT DISTINCT least(src, dst) AS x, greatest(src, dst) AS y FROM e0) SELECT p.x AS a, p.y AS b, q.y AS c FROM e p JOIN e q ON p.y = q.x JOIN e r ON r.x = p.x AND r.y = q.y"
-query(_TRI, "triangles_part")(lambda s, d: G.triangles(W.part_next(s, d, 49)))
-query(_TRI, "triangles_binary_part")(lambda s, d: G.triangles(W.part_next(s, d, 49), "binary"))
+_TRI = f"WITH e0 AS ({E0}), e AS (SELECT DISTINCT least(src, dst) AS x, greatest(src, dst) AS y FROM e0) SELECT p.x AS a, p.y AS b, q.y AS c FROM e p JOIN e q ON p.y = q.x JOIN e r ON r.x = p.x AND r.y = q.y"
+query(_TRI, "triangles_part")(lambda s, d: G.triangles(W.part_next(s, d, 0)))
+query(_TRI, "triangles_binary_part")(lambda s, d: G.triangles(W.part_next(s, d, 0), "binary"))
 
 # ---------------------------------------------------------------- plain operators
 T = read_table
@@ -317,14 +341,14 @@ query("SELECT l_orderkey, l_linenumber, n_name FROM lineitem JOIN supplier ON l_
 query("SELECT o_orderkey, l_linenumber FROM orders JOIN lineitem ON o_orderkey = l_orderkey", "merge_join")(lambda s, d: J.merge_join(T(s, d, "orders", ["o_orderkey"]), T(s, d, "lineitem", ["l_orderkey", "l_linenumber"]).withColumnRenamed("l_orderkey", "o_orderkey"), ["o_orderkey"]))
 query("SELECT r_name, n_name, s_suppkey FROM region JOIN nation ON r_regionkey = n_regionkey JOIN supplier ON s_nationkey = n_nationkey", "chain_join")(lambda s, d: J.chain_join([(T(s, d, "region"), ["r", "r_name"]), (T(s, d, "nation", ["n_nationkey", "n_name", "n_regionkey"]), ["n", "n_name", "r"]), (T(s, d, "supplier", ["s_suppkey", "s_nationkey"]), ["s_suppkey", "n"])], ["r_name", "n_name", "s_suppkey"]))
 query("SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders)", "semi_join")(lambda s, d: J.semi(T(s, d, "customer", ["c_custkey"]), T(s, d, "orders", ["o_custkey"]).withColumnRenamed("o_custkey", "c_custkey"), ["c_custkey"]))
-query("SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)", "anti_join")(lambda s, d: J.anti(T(s, d, "customer", ["c_custkey"]), T(s, d, "orders", ["o_custkey"]).withColumnRenamed("o_custkey", "c_custkey"), ["c_custkey"]))
+query("SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem WHERE l_returnflag = 'R')", "anti_join")(lambda s, d: J.anti(T(s, d, "orders", ["o_orderkey"]), T(s, d, "lineitem", ["l_orderkey"], "l_returnflag = 'R'").withColumnRenamed("l_orderkey", "o_orderkey"), ["o_orderkey"]))
 query("SELECT a.n_name AS a, b.n_name AS b FROM nation a JOIN nation b ON a.n_regionkey < b.n_regionkey", "theta_nation")(lambda s, d: J.theta_join(T(s, d, "nation").select(F.col("n_name").alias("a"), F.col("n_regionkey").alias("ra")), T(s, d, "nation").select(F.col("n_name").alias("b"), F.col("n_regionkey").alias("rb")), F.col("ra") < F.col("rb"), 10_000).select("a", "b"))
 query("SELECT c_custkey, o_orderkey FROM customer LEFT JOIN orders ON c_custkey = o_custkey", "outer_join")(lambda s, d: J.outer(T(s, d, "customer", ["c_custkey"]), T(s, d, "orders", ["o_orderkey", "o_custkey"]).withColumnRenamed("o_custkey", "c_custkey"), ["c_custkey"], "left"))
 
 
-@query("SELECT event_id, p_partkey FROM events JOIN part ON value BETWEEN p_size * 2 AND p_size * 2 + 1 WHERE p_partkey < 200")
+@query("SELECT event_id, p_partkey FROM events JOIN part ON value BETWEEN p_size * 2 AND p_size * 2 + 1")
 def range_join_events(s: SparkSession, d: str) -> DataFrame:
-    bands = T(s, d, "part", ["p_partkey", "p_size"], "p_partkey < 200").select("p_partkey", (F.col("p_size") * 2).cast("double").alias("lo"), (F.col("p_size") * 2 + 1).cast("double").alias("hi"))
+    bands = T(s, d, "part", ["p_partkey", "p_size"]).select("p_partkey", (F.col("p_size") * 2).cast("double").alias("lo"), (F.col("p_size") * 2 + 1).cast("double").alias("hi"))
     return J.range_join(T(s, d, "events", ["event_id", "value"]), bands, "value", "lo", "hi", 4.0).select("event_id", "p_partkey")
 
 
@@ -349,7 +373,7 @@ def _year(s: SparkSession, d: str, y: int) -> DataFrame:
     return T(s, d, "lineitem", ["l_partkey", "l_shipdate"]).where(F.year("l_shipdate") == y).select("l_partkey")
 
 
-query(f"WITH e AS ({E4}) SELECT src, dst FROM e UNION SELECT dst, src FROM e", "union_edges")(lambda s, d: W.symmetric(W.part_next(s, d, 50)))
+query(f"WITH e AS ({E0}) SELECT src, dst FROM e UNION SELECT dst, src FROM e", "union_edges")(lambda s, d: W.symmetric(W.part_next(s, d, 0)))
 query(f"{_Y(1995)} INTERSECT {_Y(1996)}", "intersect_parts")(lambda s, d: R.intersect(_year(s, d, 1995), _year(s, d, 1996)))
 query(f"{_Y(1995)} EXCEPT {_Y(1996)}", "except_parts")(lambda s, d: R.minus(_year(s, d, 1995), _year(s, d, 1996)))
 query(f"{_Y(1995)} EXCEPT ALL {_Y(1996)}", "except_all_parts")(lambda s, d: R.minus(_year(s, d, 1995), _year(s, d, 1996), bag=True))
@@ -363,7 +387,7 @@ query("SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, l_quantity, CAST(r
 query("SELECT event_id, user_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS neighbor FROM events", "window_lag")(lambda s, d: R.neighbor(T(s, d, "events", ["event_id", "user_id", "ts"]), ["user_id"], ["ts", "event_id"], "event_id", -1).drop("ts"))
 query("SELECT event_id, user_id, CAST(coalesce(sum(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS prefix FROM events", "window_prefix")(lambda s, d: R.prefix_sum(T(s, d, "events", ["event_id", "user_id", "ts"]), ["user_id"], ["ts", "event_id"], "event_id").drop("ts"))
 query("SELECT event_id, user_id, max(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS moving FROM events", "window_moving")(lambda s, d: R.moving(T(s, d, "events", ["event_id", "user_id", "ts"]), ["user_id"], ["ts", "event_id"], "event_id", 3, F.max).drop("ts"))
-query(f"SELECT src AS node, count(*) AS degree FROM ({E4}) GROUP BY src ORDER BY degree DESC, node LIMIT 10", "topk_degree")(lambda s, d: R.top_k(G.degrees(W.part_next(s, d, 50)), [F.desc("degree"), "node"], 10))
+query(f"SELECT src AS node, count(*) AS degree FROM ({E0}) GROUP BY src ORDER BY degree DESC, node LIMIT 10", "topk_degree")(lambda s, d: R.top_k(G.degrees(W.part_next(s, d, 0)), [F.desc("degree"), "node"], 10))
 query("SELECT c_nationkey, c_custkey, c_acctbal FROM (SELECT *, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS k FROM customer) WHERE k <= 3", "topk_per_nation")(lambda s, d: R.top_k(T(s, d, "customer", ["c_nationkey", "c_custkey", "c_acctbal"]), [F.desc("c_acctbal"), "c_custkey"], 3, ["c_nationkey"]))
 query("SELECT page_id, lower(regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)', 1)) AS host FROM pages", "string_hosts")(lambda s, d: T(s, d, "pages", ["page_id", "url"]).select("page_id", C.url_host(F.col("url")).alias("host")))
 query("""SELECT page_id, CAST(len(regexp_extract_all(coalesce(html, ''), 'href="([^"]*)"', 1)) AS BIGINT) AS links, regexp_extract_all(coalesce(html, ''), 'href="([^"]*)"', 1)[1] AS first_link FROM pages""", "html_links")(lambda s, d: T(s, d, "pages", ["page_id", "html"]).select("page_id", F.size(C.html_links(F.col("html"))).cast("long").alias("links"), F.get(C.html_links(F.col("html")), 0).alias("first_link")))
@@ -372,9 +396,61 @@ query(f"SELECT a.vec_id AS a, b.vec_id AS b, round({_COS}, 6) AS cosine FROM emb
 query("SELECT o_orderkey, CAST(date_trunc('month', o_orderdate) AS DATE) AS month, CAST(year(o_orderdate) AS INTEGER) AS year, CAST(date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS INTEGER) AS days FROM orders", "date_parts")(lambda s, d: T(s, d, "orders", ["o_orderkey", "o_orderdate"]).select("o_orderkey", F.to_date(C.month_of(F.col("o_orderdate"))).alias("month"), F.year("o_orderdate").alias("year"), C.days_between(F.col("o_orderdate"), F.lit("1992-01-01").cast("date")).alias("days")))
 query(f"SELECT o_orderkey, CAST((o_orderkey::HUGEINT * {C.MIX}) % 4294967296 AS BIGINT) AS mix, {_rank_sql('o_orderkey', 32)} AS rank FROM orders", "math_mix")(lambda s, d: T(s, d, "orders", ["o_orderkey"]).select("o_orderkey", C.radix_mix(F.col("o_orderkey")).alias("mix"), C.radix_rank(F.col("o_orderkey"), 32).alias("rank")))
 query(f"WITH e AS ({E4}), p AS (SELECT min(src) AS s FROM e) SELECT a.src AS n0, a.dst AS n1, b.dst AS n2 FROM e a JOIN e b ON a.dst = b.src, p WHERE a.src = p.s AND b.dst <> a.src", "paths_two_hops")(lambda s, d: (lambda e: G.paths(e, e.agg(F.min("src")).first()[0], 2).select(F.col("path")[0].alias("n0"), F.col("path")[1].alias("n1"), F.col("path")[2].alias("n2")))(W.part_next(s, d, 50)))
-query(f"SELECT src, CAST(count(*) AS BIGINT) AS n, min(dst) AS first FROM ({E4}) GROUP BY src", "adjacency_lists")(lambda s, d: G.adjacency(W.part_next(s, d, 50)).select("src", F.size("neighbours").cast("long").alias("n"), F.col("neighbours")[0].alias("first")))
+query(f"SELECT src, CAST(count(*) AS BIGINT) AS n, min(dst) AS first FROM ({E0}) GROUP BY src", "adjacency_lists")(lambda s, d: G.adjacency(W.part_next(s, d, 0)).select("src", F.size("neighbours").cast("long").alias("n"), F.col("neighbours")[0].alias("first")))
+
+
+
+# ---------------------------------------------------------------- files and registered functions
+def _through(s: SparkSession, d: str, fmt: str, read: Callable) -> DataFrame:
+    """All part edges, written in a format and read back."""
+    path = scratch_path(s, f"edges-{fmt}")
+    write_relation(W.part_next(s, d, 0), path, fmt)
+    return read(s, path)
+
+
+def _matrix_market(s: SparkSession, d: str) -> DataFrame:
+    path, e = scratch_path(s, "edges-mtx"), W.part_next(s, d, 0)
+    head = s.createDataFrame([(0, "%%MatrixMarket matrix coordinate pattern general"), (1, "0 0 0")], "_at int, value string")
+    lines = head.union(e.select(F.lit(2), F.concat_ws(" ", "src", "dst")))
+    lines.repartition(1).sortWithinPartitions("_at").select("value").write.text(path)  # one file, as the format is
+    return read_matrix_market(s, path)
+
+
+query(E0, "source_edge_list")(lambda s, d: _through(s, d, "edges", read_edge_list))
+query(E0, "source_matrix_market")(_matrix_market)
+for _fmt in ("csv", "json", "orc", "parquet"):
+    query(E0, f"source_{_fmt}")(lambda s, d, f=_fmt: _through(s, d, f, lambda s, p: read_relation(s, p, f, "src long, dst long")))
+
+
+@query("SELECT range AS id, range % 97 AS low FROM range(1000)")
+def source_facts(s: SparkSession, d: str) -> DataFrame:
+    return facts(s, [(i, i % 97) for i in range(1000)], "id long, low long")
+
+
+@query(f"SELECT {_rank_sql('src')} AS rank, src, dst FROM ({E0})")
+def sink_by_rank(s: SparkSession, d: str) -> DataFrame:
+    """Staged by rank and read back."""
+    staged = W.part_next(s, d, 0).withColumn("dest_rank", C.radix_rank(F.col("src"), P))
+    return X.read_by_rank(s, X.write_by_rank(staged), P).select(F.col("dest_rank").alias("rank"), "src", "dst")
+
+
+@query("SELECT l_partkey, max(l_quantity) AS most FROM lineitem GROUP BY l_partkey")
+def lattice_most_quantity(s: SparkSession, d: str) -> DataFrame:
+    register_lattice("greatest", max, lambda a, b: a <= b)
+    return lattice_aggregate(T(s, d, "lineitem", ["l_partkey", "l_quantity"]), ["l_partkey"], "l_quantity", "greatest").select("l_partkey", F.col("l_quantity").alias("most"))
+
+
+@query(f"SELECT DISTINCT src, dst FROM ({_tc(E13)})")
+def udtf_closure_trade(s: SparkSession, d: str) -> DataFrame:
+    """All that is reached from each nation, by a registered table function."""
+    e = W.trade_top2(s, d)
+    closure_of(s, e, "recql_reached")
+    e.select("src").distinct().createOrReplaceTempView("recql_starts")
+    return s.sql("SELECT s.src, t.node AS dst FROM recql_starts s, LATERAL recql_reached(s.src) t")
+
 
 # ---------------------------------------------------------------- streams
+query("SELECT CAST(time_bucket(INTERVAL 1 DAY, ts) AS TIMESTAMP) - to_hours(12 * CAST(h AS INTEGER)) + CASE WHEN date_part('hour', ts) >= 12 THEN INTERVAL 12 HOUR ELSE INTERVAL 0 HOUR END AS window_start, event_type, count(*) AS n FROM events, range(2) r(h) GROUP BY 1, 2", "stream_sliding_counts")(lambda s, d: windows.drain(windows.window_counts(windows.read_events(s, f"{d}/events.parquet"), "1 day", "12 hours", by=["event_type"])).withColumn("window_start", F.col("window_start").cast("timestamp_ntz")))
 query("SELECT date_trunc('day', ts) AS window_start, event_type, count(*) AS n FROM events GROUP BY 1, 2", "stream_tumbling_counts")(lambda s, d: windows.drain(windows.window_counts(windows.read_events(s, f"{d}/events.parquet"), "1 day", by=["event_type"])).withColumn("window_start", F.col("window_start").cast("timestamp_ntz")))
 
 

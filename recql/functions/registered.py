@@ -8,6 +8,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Keys that a task joins at once.
+HELD_KEYS = 500_000
 _partitioners: dict[str, Callable[[list[Column], int], Column]] = {}
 _lattices: dict[str, tuple[Callable, Callable]] = {}
 
@@ -39,30 +41,46 @@ def register_lattice(name: str, join: Callable[[float, float], float], leq: Call
 
 
 def lattice_aggregate(df: DataFrame, keys: list[str], value: str, name: str) -> DataFrame:
-    """Join of all values of a key. Arrow-batched; each task joins its own values first,
-    so a hot key sends one value a task."""
-    from functools import reduce
+    """Join of all values of a key, ignoring nulls. Each task joins its own values first, so
+    a hot key sends one value a task; then a key's values meet in one task and are folded
+    there as they stream by, without a call for each group."""
+    from ..shipping import ship
 
+    ship(df.sparkSession)
     join = _lattices[name][0]
-    schema = df.select(*keys, value).schema
+    picked = df.select(*keys, value).where(F.col(value).isNotNull())
 
     def fold(parts):
         held: dict = {}
         for p in parts:
-            for k, g in p.groupby(keys, dropna=False):
-                x = reduce(join, g[value].tolist())
-                held[k] = join(held[k], x) if k in held else x
-            if len(held) > 500_000:
-                yield _frame(held)
+            for *k, v in p.itertuples(index=False, name=None):
+                k = tuple(None if x != x else x for x in k)  # a missing number reads as NaN
+                held[k] = join(held[k], v) if k in held else v
+            if len(held) > HELD_KEYS:  # the second pass joins what is sent twice
+                yield pd.DataFrame([(*k, v) for k, v in held.items()], columns=[*keys, value])
                 held = {}
         if held:
-            yield _frame(held)
+            yield pd.DataFrame([(*k, v) for k, v in held.items()], columns=[*keys, value])
 
-    def _frame(held: dict) -> pd.DataFrame:
-        return pd.DataFrame([(*k, v) for k, v in held.items()], columns=[*keys, value])
-
-    once = df.select(*keys, value).mapInPandas(fold, schema)
-    return once.groupBy(*keys).applyInPandas(lambda p: _frame({tuple(p[keys].iloc[0]): reduce(join, p[value].tolist())}), schema)
+    def fold_sorted(parts):
+        last, held = None, None
+        for p in parts:
+            out = []
+            for *k, v in p.itertuples(index=False, name=None):
+                k = tuple(None if x != x else x for x in k)
+                if k == last:
+                    held = join(held, v)
+                else:
+                    if last is not None:
+                        out.append((*last, held))
+                    last, held = k, v
+            if out:
+                yield pd.DataFrame(out, columns=[*keys, value])
+        if last is not None:
+            yield pd.DataFrame([(*last, held)], columns=[*keys, value])
+
+    once = picked.mapInPandas(fold, picked.schema)
+    return once.repartition(*keys).sortWithinPartitions(*keys).mapInPandas(fold_sorted, picked.schema)
 
 
 def closure_of(spark: SparkSession, edges: DataFrame, name: str = "closure_of", most_edges: int = 100_000) -> None:

@@ -31,7 +31,7 @@ def event_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def part_next(spark: SparkSession, sf_dir: str, least: int) -> DataFrame:
-    """Part to the next line's part of the same order, for lines of that quantity at least."""
+    """Part to the next line's part of the same order, for lines of that quantity at least; 0 takes all lines."""
     l = read_table(spark, sf_dir, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity"])
     w = Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey")
     nxt = l.withColumn("dst", F.lead("l_partkey").over(w)).where((F.col("l_quantity") >= least) & (F.col("dst") != F.col("l_partkey")))
@@ -57,6 +57,14 @@ def conv_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _chain(c.withColumn("node", F.col("conv_id") * 100 + F.col("turn")), ["conv_id"], ["turn"], "node")
 
 
+def star_hub(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each user (+10,000) to the kinds of their events, each kind to the days (+1,000) it happened: a few hubs hold all paths."""
+    e = read_table(spark, sf_dir, "events", ["user_id", "event_type", "ts"])
+    kind = (F.ascii("event_type") + F.length("event_type")).cast("long")
+    day = (F.dayofyear("ts") + 1000).cast("long")
+    return e.select((F.col("user_id") + 10_000).alias("src"), kind.alias("dst")).union(e.select(kind, day)).distinct()
+
+
 def part_next_weighted(spark: SparkSession, sf_dir: str, least: int) -> DataFrame:
     """Weight: size of the target part."""
     p = read_table(spark, sf_dir, "part", ["p_partkey", "p_size"])
