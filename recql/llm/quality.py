@@ -34,6 +34,8 @@ WIDTH = WORDS + SHAPES + BINS
 #: Labelled rows to learn from, at most; dimensions of the latent space; neighbours that vote.
 FIT_ROWS, DIMENSIONS, NEIGHBOURS = 4000, 64, 15
 SHARPNESS = 12.0
+#: Documents that are compared with all labelled ones at once.
+VOTED = 128
 #: Cosines this close are equal; neighbours that tie for the last votes share them.
 TIE = 1e-6
 CACHED = 500_000
@@ -115,13 +117,20 @@ def _unit(x: np.ndarray) -> np.ndarray:
 
 def vote(model: dict, x: np.ndarray, neighbours: int = NEIGHBOURS) -> np.ndarray:
     """Scores of latent vectors: exact cosines with all labelled ones, the nearest weigh in."""
+    return np.concatenate([_vote(model, x[i : i + VOTED], neighbours) for i in range(0, len(x), VOTED)]) if len(x) else np.zeros(0)
+
+
+def _vote(model: dict, x: np.ndarray, neighbours: int) -> np.ndarray:
     cos = _unit(x) @ model["known"].T
     k = min(neighbours, cos.shape[1])
     last = np.partition(cos, cos.shape[1] - k, axis=1)[:, cos.shape[1] - k, None]
-    nearer, tied = cos > last + TIE, np.abs(cos - last) <= TIE
-    share = np.maximum(k - nearer.sum(1, keepdims=True), 0) / tied.sum(1, keepdims=True)  # of the votes left, for each that ties
-    weight = np.exp(SHARPNESS * (cos.astype(np.float64) - 1)) * (nearer + tied * share)
-    return np.clip((weight @ model["label"]) / weight.sum(1), 0.0, 1.0)
+    row, col = np.nonzero(cos >= last - TIE)
+    near, weight = cos[row, col], np.exp(SHARPNESS * (cos[row, col].astype(np.float64) - 1))
+    tied = near <= last[row, 0] + TIE
+    ties = np.bincount(row, tied, len(x))
+    share = np.maximum(k - np.bincount(row, ~tied, len(x)), 0) / np.maximum(ties, 1)  # of the votes left, for each that ties
+    weight *= np.where(tied, share[row], 1.0)
+    return np.clip(np.bincount(row, weight * model["label"][col], len(x)) / np.bincount(row, weight, len(x)), 0.0, 1.0)
 
 
 def project(model: dict, items: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
