@@ -1,7 +1,15 @@
 """A training corpus from raw documents: quality, copies, near copies, secrets, packing.
 
 Each stage takes (spark, docs, sf_dir) and returns a table that is written before the
-next one reads it. All but the last return the columns of `documents`.
+next one reads it. All but the last return the columns of `documents`, further columns
+included, whatever their names.
+
+Results for odd input: a null text counts as empty. Empty texts are judged like others by
+the classifier; those that stay are copies of one another, so one of them stays, that of
+the largest id. Rows with null ids take part; an id wins over none. Rows that repeat an
+id with one text are one document, with several texts one each: no text goes because
+another with its id does. Ties go as each operator says. Empty tables pass through all
+stages; without labels no document is rejected. Texts of any length are read whole.
 """
 
 from __future__ import annotations
