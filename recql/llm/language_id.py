@@ -37,6 +37,8 @@ FIT_DOCS, MOST_FIT, MOST_WORDS, MOST_GRAMS, LEAST_WORD, LEAST_GRAM = 1500, 300_0
 LENGTHS = (5, 4, 3, 2, 1)
 #: Letters of a word whose n-grams are held at once.
 SLICE = 4096
+#: Letters of a word that is looked up without slicing.
+SHORT = 64
 #: Evidence of this many words at most weighs in full: long texts do not reach certainty by length alone.
 FULL_EVIDENCE = 60
 #: Chunks and floats that a worker's cache holds at most.
@@ -146,6 +148,8 @@ class Scorer(dict):
             for kind, (index, _, ends, which, adds) in self.tables.items():
                 self.dense[kind] = np.zeros((len(index), self.n), np.float32)
                 self.dense[kind][np.repeat(np.arange(len(index)), np.diff(ends)), which] = adds
+        # For words of usual length: where a gram stands, and its log frequencies.
+        self.short = [(n, self.tables[n][0].get, self.dense[n] + self.tables[n][1]) for n in (0, *LENGTHS) if n in self.dense]
         self.reset()
 
     def reset(self) -> None:
@@ -154,6 +158,18 @@ class Scorer(dict):
 
     def vector(self, word: str) -> np.ndarray:
         """Log frequencies of a word, or of its n-grams, by language."""
+        if self.short and len(word) <= SHORT:
+            marked = f"\x02{word}\x03"
+            for n, get, logs in self.short:
+                if n > 1:
+                    at = [i for i in map(get, [marked[j : j + n] for j in range(len(marked) - n + 1)]) if i is not None]
+                else:
+                    at = [i for i in map(get, word if n else (word,)) if i is not None]
+                if len(at) == 1:
+                    return logs[at[0]]
+                if at:
+                    return np.add.reduce(logs[at], 0) / len(at)
+            return np.zeros(self.n, np.float32)
         for n in (0, *LENGTHS):
             if n not in self.tables:
                 continue
@@ -176,28 +192,27 @@ class Scorer(dict):
         if not found:
             self[chunk] = 0
             return 0
-        if self.used == len(self.matrix):
+        at = self.used
+        if at == len(self.matrix):
             self.matrix = np.concatenate([self.matrix, np.zeros_like(self.matrix)])
             self.words_in = np.concatenate([self.words_in, np.zeros_like(self.words_in)])
-        self.matrix[self.used], self.words_in[self.used] = 0, len(found)
-        for word in found:
-            self.matrix[self.used] += self.vector(word)
-        self[chunk] = self.used
-        self.used += 1
-        return self.used - 1
+        self.words_in[at] = len(found)
+        self.matrix[at] = self.vector(found[0]) if len(found) == 1 else np.sum([self.vector(word) for word in found], axis=0)
+        self[chunk] = at
+        self.used = at + 1
+        return at
 
     def score(self, text: bytes) -> tuple[int, float]:
         """(language index or -1, its probability)."""
         chunks, n, s = text.split(), 0, np.zeros(self.n)
-        step = max(1, self.most // 2)
+        step = max(1, min(65_536, self.most // 2))
         for i in range(0, len(chunks), step):
-            if self.used > self.most // 2 + 1:
+            if self.used > self.most - step + 1:
                 self.reset()
             some = chunks[i : i + step]
             rows = np.fromiter(map(self.__getitem__, some), np.int64, len(some))
             n += int(self.words_in[rows].sum())
-            for j in range(0, len(rows), 65_536):
-                s += self.matrix[rows[j : j + 65_536]].sum(0, dtype=np.float64)
+            s += self.matrix[rows].sum(0, dtype=np.float64)
         if not n:
             return -1, 0.0
         s *= min(n, FULL_EVIDENCE) / n
