@@ -19,6 +19,10 @@ from ..shipping import ship
 SPACE = r"[\x20\x09-\x0D]"
 
 
+#: Rows (an id and a digest in hex, about 100 bytes) that `keep_rows` sends to all tasks.
+BROADCAST_ROWS = 300_000
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -37,8 +41,11 @@ def keep_rows(docs: DataFrame, gone: DataFrame, repeated: DataFrame, id_col: str
     """`docs` without the rows of `gone`, and with one row each for those of `repeated`;
     both hold ids and texts, as (_row_id, _row_sha) with SHA-256 in lowercase hex. Of
     repeated rows that differ elsewhere, the one whose other columns come first as JSON
-    stays. A text is hashed only where its id is named."""
+    stays. A text is hashed only where its id is named. No text is shuffled while the rows
+    to go number BROADCAST_ROWS at most; beyond that, texts and rows meet in a merge join."""
     text = F.sha2(text_or_empty(text_col), 256)
+    small = gone.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+    gone = F.broadcast(gone) if small else gone.hint("merge")
 
     def named(some: DataFrame) -> Column:
         return docs[id_col].eqNullSafe(some["_row_id"]) & text.startswith(some["_row_sha"])
