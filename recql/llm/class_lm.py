@@ -410,10 +410,8 @@ def _class_texts(shared, trained: int, distinct: int):
                 head = np.maximum(t, 0)
                 c, cls, base = m["count"][head], m["class"][head], known[head]
                 if tail.is_valid and len(tail):
-                    got = tail.values
-                    order = np.argsort(got.field("k").to_numpy(zero_copy_only=False))
-                    own_c = got.field("c").fill_null(0).to_numpy(zero_copy_only=False)[order]
-                    own_class = got.field("class").fill_null(m["unseen"]).to_numpy(zero_copy_only=False)[order]
+                    own = np.sort(tail.values.to_numpy(zero_copy_only=False)) % (m["most"] * m["classes"])  # one for each k from 0
+                    own_c, own_class = own // m["classes"], own % m["classes"]
                     at = np.flatnonzero(t < 0)
                     k = -1 - t[at]
                     c[at], cls[at] = own_c[k], own_class[k]
@@ -483,16 +481,20 @@ def score_texts(docs: DataFrame, may_learn: Column, id_col: str = "doc_id", text
 
     count = np.zeros(len(of))
     count[1:] = top["c"].to_numpy() if len(top) else []
-    sums = {r["class"]: r for r in tail.groupBy("class").agg(F.sum("c").alias("c"), F.count("*").alias("v"), F.count(F.when(F.col("c") == 1, 1)).alias("once")).collect()}
+    sums = {r["class"]: r for r in tail.groupBy("class").agg(F.sum("c").alias("c"), F.count("*").alias("v"), F.count(F.when(F.col("c") == 1, 1)).alias("once"), F.max("c").alias("most")).collect()}
+    most = 1 + max([r["most"] for r in sums.values()], default=0)
     of_tail = lambda name: np.array([sums[k][name] if k in sums else 0 for k in range(classes)], float)
     count[0] = n_all - count.sum() - of_tail("c").sum()
     once = of_tail("once") + np.bincount(of[count == 1], minlength=classes)
     unseen = int(once.argmax())
     frequency = np.bincount(of, count, classes) + of_tail("c")
     per_class = frequency + add * (np.bincount(of, minlength=classes) + of_tail("v") + (np.arange(classes) == unseen))
-    shared = spark.sparkContext.broadcast({"class": of, "count": count, "unseen": unseen, "classes": classes})
+    shared = spark.sparkContext.broadcast({"class": of, "count": count, "unseen": unseen, "classes": classes, "most": most})
 
-    met = coded.select("_row", F.posexplode("tail").alias("k", "w")).join(tail, "w", "left").groupBy("_row").agg(F.collect_list(F.struct("k", "c", "class")).alias("own"))
+    # A text's tail words come back to it as numbers, brought together before they are collected: a list of one for each would be far longer.
+    code = (F.col("k").cast("long") * most + F.coalesce("c", F.lit(0))) * classes + F.coalesce("class", F.lit(unseen))
+    found = coded.select("_row", F.posexplode("tail").alias("k", "w")).join(tail, "w", "left").select("_row", code.alias("code"))
+    met = found.repartition("_row").groupBy("_row").agg(F.collect_list("code").alias("own"))
     joined = coded.drop("tail").join(met, "_row", "left").select("_row", "_id", "_learn", "types", "own")
     classed = materialise(joined.mapInArrow(_class_texts(shared, n_all, n_distinct), "_id long, _learn boolean, n_tokens long, n_known long, base_score double, tokens array<long>"), "classed")
     end = int(of[0])
