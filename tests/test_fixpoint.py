@@ -14,6 +14,7 @@ from recql.operators.joins import StaticIndex
 from recql.plans.fixpoint import DivergenceError, Options, run
 from recql.session import LOOP, cut, settings
 
+#: A small worked example and the rounds it takes.
 EXAMPLE = [(1, 2), (2, 3), (2, 4), (4, 5), (4, 6)]
 
 

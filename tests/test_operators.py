@@ -25,7 +25,7 @@ def test_radix_mix_is_plain_arithmetic(spark):
 
 
 def test_placement_example_on_two_ranks(spark):
-    lookup = {2: 0, 1: 1, 4: 1, 3: 0, 5: 1, 6: 0}
+    lookup = {2: 0, 1: 1, 4: 1, 3: 0, 5: 1, 6: 0}  # fixed values, like the edges and what lies on each rank
     table = F.create_map(*[F.lit(x) for kv in lookup.items() for x in kv])
     by = lambda cols, p: table[cols[0]]
     e = spark.createDataFrame([(1, 2), (2, 3), (2, 4), (4, 5), (4, 6)], "src int, dst int")
