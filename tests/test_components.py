@@ -18,3 +18,40 @@ def test_against_union_find(spark, monkeypatch, held, shape):
     df = spark.createDataFrame([*edges, (1, None), (3, 3)], "x long, y long").repartition(3)
     got = {n: c for n, c in C.components(df, "x", "y").collect()}
     assert got == components_local(edges)
+
+
+def long_orders(spark, path):
+    """Lines of two orders: a chain of 40 parts and one of 5."""
+    lines = [(1, k, 100 + k, 1, 50.0) for k in range(40)] + [(2, k, 500 + k, 1, 50.0) for k in range(5)]
+    spark.createDataFrame(lines, "l_orderkey long, l_linenumber int, l_partkey long, l_suppkey long, l_quantity double").write.parquet(f"{path}/lineitem.parquet")
+    return str(path)
+
+
+@pytest.mark.parametrize("name, want", [("component_topk", [(100, 40), (500, 5)])])
+def test_long_chains_in_few_jobs(spark, tmp_path, name, want):
+    """The number of jobs does not follow the longest way of a label."""
+    from recql.catalogue import QUERIES
+
+    where, sc = long_orders(spark, tmp_path), spark.sparkContext
+    sc.setJobGroup(f"{tmp_path}", name)
+    try:
+        assert sorted(map(tuple, QUERIES[name](spark, where).collect())) == want
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", None)
+    assert len(sc.statusTracker().getJobIdsForGroup(f"{tmp_path}")) <= 30
+
+
+def test_shortcut_reads_the_edges_once(spark):
+    """An edge relation may be a window over a large table: it is not made again for each use."""
+    from recql.library import graphs as G
+
+    read = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            read.add(b.num_rows)
+            yield b
+
+    chain = spark.createDataFrame([(i, i + 1) for i in range(6)], "src long, dst long")
+    assert sorted(map(tuple, G.wcc(chain.mapInArrow(counted, "src long, dst long"), shortcut=True).collect())) == [(i, 0) for i in range(7)]
+    assert read.value == 6
