@@ -27,7 +27,7 @@ def long_orders(spark, path):
     return str(path)
 
 
-@pytest.mark.parametrize("name, want", [("component_topk", [(100, 40), (500, 5)]), ("component_histogram", [(5, 1), (40, 1)])])
+@pytest.mark.parametrize("name, want", [("component_topk", [(100, 40), (500, 5)]), ("component_histogram", [(5, 1), (40, 1)]), ("component_sizes", [(100, 40), (500, 5)])])
 def test_long_chains_in_few_jobs(spark, tmp_path, name, want):
     """The number of jobs does not follow the longest way of a label."""
     from recql.catalogue import QUERIES
