@@ -45,6 +45,10 @@ def test_histogram_goes_by_one_task(spark, tmp_path):
     assert jobs_of(spark, tmp_path, "component_histogram", [(5, 1), (40, 1)]) <= 8
 
 
+def test_sizes_go_by_one_task(spark, tmp_path):
+    assert jobs_of(spark, tmp_path, "component_sizes", [(100, 40), (500, 5)]) <= 8
+
+
 @pytest.mark.parametrize("name, want", [("component_topk", [(100, 40), (500, 5)]), ("component_histogram", [(5, 1), (40, 1)]), ("component_sizes", [(100, 40), (500, 5)])])
 def test_long_chains_in_few_jobs(spark, tmp_path, name, want):
     """The number of jobs does not follow the longest way of a label."""
